@@ -64,7 +64,7 @@ class Automaton:
         for rank, (u, v) in enumerate(merges):
             self.add_gadget(rank, vocabulary[u], vocabulary[v], vocabulary[u + v])
         self.arcs: dict[tuple[int, int], bool] = {}
-        self.shorter: dict[int, int] = {}
+        self.shorter: dict[int, int | None] = {}
 
     def add_gadget(self, rank: int, u: int, v: int, w: int) -> None:
         self.cut.setdefault((u, v), rank)
@@ -103,6 +103,14 @@ class Automaton:
                 return token
         return None
 
+    def _next_shorter(self, token: int) -> int | None:
+        """The longest token that is a proper prefix of ``token``."""
+        found = self.shorter.get(token, -1)
+        if found == -1:
+            label = self.labels[token]
+            found = self.shorter[token] = self._longest_at(label, 0, len(label) - 1)
+        return found
+
     def spell(self, word: bytes) -> list[int]:
         """Ids of the one accepted path that spells ``word``."""
         labels, path, dead, at = self.labels, [], set(), 0
@@ -112,7 +120,7 @@ class Automaton:
                 end = at + len(labels[token])
                 if end not in dead and (not path or self.follows(path[-1], token)):
                     break
-                token = self._longest_at(word, at, len(labels[token]) - 1)
+                token = self._next_shorter(token)
             if token is None:
                 if not path:
                     raise ValueError("a byte of the text has no token")
