@@ -16,9 +16,12 @@ an empty table gives an empty table; other columns are not read. A text longer t
 
 from __future__ import annotations
 
+import sys
 import zlib
+from array import array
 from collections import defaultdict
 from collections.abc import Iterator
+from itertools import chain, filterfalse
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -32,6 +35,13 @@ PLACES = T.StructType([T.StructField(n, T.LongType(), False) for n in ("p_length
 _WORDS: dict[str, dict[str, bytes]] = {}
 
 
+def _le32(ids: list[int]) -> bytes:
+    got = array("I", ids)
+    if sys.byteorder == "big":
+        got.byteswap()
+    return got.tobytes()
+
+
 class WordIds:
     """Ids of texts by a tokenizer that drops white space: equal words are encoded once.
 
@@ -52,6 +62,18 @@ class WordIds:
         self.most = most_words
         self.known = _WORDS.setdefault(path, {"": b""})
 
+    @staticmethod
+    def _bare(word: str) -> tuple[str, ...]:
+        """Parts that encode alone as in the word: letters (ASCII ones in lower case), a full stop or comma behind them."""
+        if word.isascii():
+            if word.isalpha():
+                return (word.lower(),)
+            if word[-1] in ".," and word[:-1].isalpha():
+                return (word[:-1].lower(), word[-1])
+        elif word[-1] in ".," and word[:-1].lower().isalpha():
+            return (word[:-1], word[-1])
+        return (word,)
+
     def encode(self, batch: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
         if len(self.known) > self.most:
@@ -59,11 +81,16 @@ class WordIds:
             self.known[""] = b""
         known = self.known
         split = [x.replace("\n", " ").split(" ") for x in batch]
-        new = list(set().union(*split).difference(known)) if split else []
-        for i in range(0, len(new), 8192):
-            part = new[i : i + 8192]
+        new = set(filterfalse(known.__contains__, chain.from_iterable(split)))
+        bare = {word: self._bare(word) for word in new}
+        learn = list(set().union(*bare.values()).difference(known))
+        for i in range(0, len(learn), 8192):
+            part = learn[i : i + 8192]
             for word, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[word] = b"".join([x.to_bytes(4, "little") for x in e.ids])
+                known[word] = _le32(e.ids)
+        for word, parts in bare.items():
+            if len(parts) > 1 or parts[0] != word:
+                known[word] = b"".join([known[x] for x in parts])
         return [b"".join(map(known.__getitem__, words)) for words in split]
 
 
