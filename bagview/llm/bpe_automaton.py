@@ -167,13 +167,14 @@ class Codec:
             return self._chunk(text)
         first, *rest = text.split(" ")
         chunks = self.chunks
-        out = [self._chunk(first)]
-        for chunk in rest:
-            ids = chunks.get(chunk)
-            if ids is None:
-                ids = chunks[chunk] = self._chunk(" " + chunk)
-            out.append(ids)
-        return b"".join(out)
+        got = list(map(chunks.get, rest))
+        try:
+            return self._chunk(first) + b"".join(got)
+        except TypeError:  # a chunk not met so far
+            for i, ids in enumerate(got):
+                if ids is None:
+                    got[i] = chunks[rest[i]] = self._chunk(" " + rest[i])
+        return self._chunk(first) + b"".join(got)
 
     def encode(self, text: str) -> bytes:
         """Little-endian unsigned 32-bit ids."""

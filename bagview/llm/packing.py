@@ -21,8 +21,9 @@ import zlib
 from array import array
 from collections import defaultdict
 from collections.abc import Iterator
-from itertools import chain, filterfalse
+from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -59,6 +60,9 @@ class WordIds:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends_word[[i for s, i in vocabulary.items() if s.endswith("</w>")]] = True
         self.most = most_words
         self.known = _WORDS.setdefault(path, {"": b""})
 
@@ -80,18 +84,48 @@ class WordIds:
             self.known.clear()
             self.known[""] = b""
         known = self.known
-        split = [x.replace("\n", " ").split(" ") for x in batch]
-        new = set(filterfalse(known.__contains__, chain.from_iterable(split)))
+        out, unsure = [], []
+        for text in batch:
+            words = text.replace("\n", " ").split(" ")
+            got = list(map(known.get, words))
+            try:
+                out.append(b"".join(got))
+            except TypeError:  # a word not met so far
+                unsure.append((len(out), words, got))
+                out.append(b"")
+        if unsure:
+            self._learn({w for _, words, got in unsure for w, ids in zip(words, got, strict=True) if ids is None})
+            for i, words, got in unsure:
+                out[i] = b"".join([known[w] if ids is None else ids for w, ids in zip(words, got, strict=True)])
+        return out
+
+    def _encode_joined(self, words: list[str]) -> None:
+        """Words of letters only are one pre-token each: many are encoded as one text and parted
+        where a token ends a word. A part with another number of word ends is left for single calls."""
+        for i in range(0, len(words), 512):
+            part = words[i : i + 512]
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.flatnonzero(self.ends_word[ids]) + 1
+            if len(ends) == len(part) and ends[-1] == len(ids):
+                data, at = ids.tobytes(), 0
+                for word, end in zip(part, (4 * ends).tolist(), strict=True):
+                    self.known[word] = data[at:end]
+                    at = end
+
+    def _learn(self, new: set[str]) -> None:
+        known = self.known
         bare = {word: self._bare(word) for word in new}
-        learn = list(set().union(*bare.values()).difference(known))
-        for i in range(0, len(learn), 8192):
-            part = learn[i : i + 8192]
+        words = list(set(chain.from_iterable(bare.values())).difference(known))
+        letters = [w for w in words if w.isalpha() and w.lower().isalpha()]
+        self._encode_joined(letters)
+        words = [w for w in words if w not in known]
+        for i in range(0, len(words), 8192):
+            part = words[i : i + 8192]
             for word, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
                 known[word] = _le32(e.ids)
         for word, parts in bare.items():
-            if len(parts) > 1 or parts[0] != word:
+            if word not in known:
                 known[word] = b"".join([known[x] for x in parts])
-        return [b"".join(map(known.__getitem__, words)) for words in split]
 
 
 def piece_table(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
