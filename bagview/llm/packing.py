@@ -33,7 +33,7 @@ from bagview.llm.common import durable, rows_of, texts
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PLACES = T.StructType([T.StructField(n, T.LongType(), False) for n in ("p_length", "p_first", "p_count", "p_sequence", "p_offset")])
-_WORDS: dict[str, dict[str, bytes]] = {}
+_WORDS: dict[str, dict[str | bytes, bytes]] = {}
 
 
 def _le32(ids: list[int]) -> bytes:
@@ -43,6 +43,32 @@ def _le32(ids: list[int]) -> bytes:
     return got.tobytes()
 
 
+def _tables() -> tuple[bytes, bytes]:
+    """Latin-1 bytes as kinds (blank, word, stop, other mark), and in lower case with blanks for line ends and tabs."""
+    kinds, lower = bytearray(256), bytearray(256)
+    for b in range(256):
+        c = chr(b)
+        kinds[b] = ord(" " if c in " \t\n\r\x0b\x0c\x85\xa0" else "a" if c.isalnum() else "." if c in ".," else "#")
+        lower[b] = 32 if b in (9, 10, 13) else ord(c.lower())
+    return bytes(kinds), bytes(lower)
+
+
+_KINDS, _LOWER = _tables()
+
+
+def _plain_words(text: str) -> list[bytes] | None:
+    """Words of a Latin-1 text in lower case, each full stop and comma with what follows it apart from
+    what stands before it; None where a stop touches another mark, as the two are then one pre-token."""
+    try:
+        data = text.encode("latin-1")
+    except UnicodeEncodeError:
+        return None
+    kinds = data.translate(_KINDS)
+    if b".." in kinds or b"#." in kinds or b".#" in kinds or b"<|" in data:
+        return None
+    return data.translate(_LOWER).replace(b".", b" .").replace(b",", b" ,").split()
+
+
 class WordIds:
     """Ids of texts by a tokenizer that drops white space: equal words are encoded once.
 
@@ -64,19 +90,7 @@ class WordIds:
         self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends_word[[i for s, i in vocabulary.items() if s.endswith("</w>")]] = True
         self.most = most_words
-        self.known = _WORDS.setdefault(path, {"": b""})
-
-    @staticmethod
-    def _bare(word: str) -> tuple[str, ...]:
-        """Parts that encode alone as in the word: letters (ASCII ones in lower case), a full stop or comma behind them."""
-        if word.isascii():
-            if word.isalpha():
-                return (word.lower(),)
-            if word[-1] in ".," and word[:-1].isalpha():
-                return (word[:-1].lower(), word[-1])
-        elif word[-1] in ".," and word[:-1].lower().isalpha():
-            return (word[:-1], word[-1])
-        return (word,)
+        self.known: dict[str | bytes, bytes] = _WORDS.setdefault(path, {"": b""})
 
     def encode(self, batch: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
@@ -86,7 +100,9 @@ class WordIds:
         known = self.known
         out, unsure = [], []
         for text in batch:
-            words = text.replace("\n", " ").split(" ")
+            words = _plain_words(text)
+            if words is None:
+                words = text.replace("\n", " ").split(" ")
             got = list(map(known.get, words))
             try:
                 out.append(b"".join(got))
@@ -99,12 +115,13 @@ class WordIds:
                 out[i] = b"".join([known[w] if ids is None else ids for w, ids in zip(words, got, strict=True)])
         return out
 
-    def _encode_joined(self, words: list[str]) -> None:
+    def _encode_joined(self, as_text: dict[str | bytes, str]) -> None:
         """Words of letters only are one pre-token each: many are encoded as one text and parted
         where a token ends a word. A part with another number of word ends is left for single calls."""
+        words = list(as_text)
         for i in range(0, len(words), 512):
             part = words[i : i + 512]
-            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join([as_text[w] for w in part])], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(self.ends_word[ids]) + 1
             if len(ends) == len(part) and ends[-1] == len(ids):
                 data, at = ids.tobytes(), 0
@@ -112,20 +129,14 @@ class WordIds:
                     self.known[word] = data[at:end]
                     at = end
 
-    def _learn(self, new: set[str]) -> None:
-        known = self.known
-        bare = {word: self._bare(word) for word in new}
-        words = list(set(chain.from_iterable(bare.values())).difference(known))
-        letters = [w for w in words if w.isalpha() and w.lower().isalpha()]
-        self._encode_joined(letters)
-        words = [w for w in words if w not in known]
+    def _learn(self, new: set[str | bytes]) -> None:
+        as_text = {w: w.decode("latin-1") if isinstance(w, bytes) else w for w in new}
+        self._encode_joined({w: s for w, s in as_text.items() if s.isalpha() and s.lower().isalpha()})
+        words = [w for w in new if w not in self.known]
         for i in range(0, len(words), 8192):
             part = words[i : i + 8192]
-            for word, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[word] = _le32(e.ids)
-        for word, parts in bare.items():
-            if word not in known:
-                known[word] = b"".join([known[x] for x in parts])
+            for word, e in zip(part, self.tokenizer.encode_batch_fast([as_text[w] for w in part], add_special_tokens=False), strict=True):
+                self.known[word] = _le32(e.ids)
 
 
 def piece_table(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
