@@ -157,7 +157,7 @@ def redact(docs: DataFrame, threshold: float = 0.5, window: int = 40) -> DataFra
         return F.concat_ws("", a["parts"], F.substring(F.col("text"), (a["at"] + 1).cast("int"), F.length("text")))
 
     clean = F.when(F.size("spans") == 0, F.col("kept.text")).otherwise(F.aggregate("spans", zero, add, close))
-    return found.select(*[clean.alias(c) if c == "text" else F.col(f"kept.`{c}`") for c in columns])
+    return found.select(*[clean.alias(c) if c == "text" else F.col(f"kept.`{c}`").alias(c) for c in columns])
 
 
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
