@@ -61,10 +61,10 @@ def shingles(text: str, n: int = 5) -> np.ndarray:
                 got[i] = known[words[i]] = xxhash.xxh64_intdigest(words[i])
     h = np.array(got, np.uint64)
     if len(h) < n:
-        total = np.uint64(len(h))
-        for x in h:
-            total = total * _STEP + x
-        out = np.array([total], np.uint64)
+        out = np.array([len(h)], np.uint64)
+        for k in range(len(h)):
+            out *= _STEP
+            out += h[k : k + 1]
     else:
         out = h[: len(h) - n + 1].copy()
         for k in range(1, n):

@@ -30,9 +30,9 @@ def grid(rows: DataFrame, queries: DataFrame, run: Callable[[pd.DataFrame, pd.Da
     n_rows, n_queries = rows.count(), queries.count()
     row_blocks, query_blocks = max(1, -(-n_rows // ROWS_PER_BLOCK)), max(1, -(-n_queries // QUERIES_PER_BLOCK))
     own = F.pmod(F.xxhash64("vec_id"), F.lit(row_blocks))
-    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
-    q = queries.withColumn("dim", F.size("vec")).withColumn("qb", F.pmod(F.xxhash64("vec_id"), F.lit(query_blocks))).withColumn("rb", every(row_blocks).cast("long"))
-    r = rows.withColumn("dim", F.size("vec")).withColumn("rb", own).withColumn("qb", every(query_blocks).cast("long"))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
+    q = queries.withColumn("dim", F.size("vec")).withColumn("qb", F.pmod(F.xxhash64("vec_id"), F.lit(query_blocks))).withColumn("rb", every(row_blocks))
+    r = rows.withColumn("dim", F.size("vec")).withColumn("rb", own).withColumn("qb", every(query_blocks))
     return q.groupBy("dim", "qb", "rb").cogroup(r.groupBy("dim", "qb", "rb")).applyInPandas(lambda a, b: run(a, b), schema)
 
 
