@@ -69,7 +69,7 @@ class Codebooks:
         return queries @ self.flat.T
 
 
-def train(x: np.ndarray, books: int = 8, words: int = 64, rounds: int = 2, seed: int = 7) -> Codebooks:
+def train(x: np.ndarray, books: int = 16, words: int = 256, rounds: int = 2, seed: int = 7) -> Codebooks:
     """Residual k-means for a start, then alternating beam encoding and joint least squares."""
     rnd = np.random.default_rng(seed)
     rest, all_words = x.copy(), []
@@ -163,4 +163,4 @@ def op8_additive_quantisation(spark: SparkSession, sf_dir: str, k: int = 20, eve
     queries = rows.where(F.col("vec_id") % every == 0)
     if not len(x):
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    return search(rows, queries, k, train(x), rerank=400).select("query_id", "rank", "vec_id", "score")
+    return search(rows, queries, k, train(x), rerank=1000).select("query_id", "rank", "vec_id", "score")
