@@ -231,7 +231,7 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, n: int = 5, trees:
     blocks = grouped.groupBy("part").agg(F.greatest(F.ceil(F.count("*") / BLOCK_TEXTS), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("digest", F.lit(1)), F.col("blocks")).cast("int")
     placed = grouped.join(blocks, "part").select(F.col("rep").alias("doc_id"), "digest", "copies", "part", "blocks", own.alias("own"))
-    with_text = placed.join(rows, placed["doc_id"].eqNullSafe(rows["doc_id"])).select("text", "digest", "copies", "part", "blocks", "own")
+    with_text = placed.join(rows.hint("merge"), placed["doc_id"].eqNullSafe(rows["doc_id"])).select("text", "digest", "copies", "part", "blocks", "own")
     sets = sets_of(with_text, n).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     sets = sets.select("node", "copies", "part", F.least("own", "other").alias("first"), F.greatest("own", "other").alias("second"), "own", "packed")
     links = durable(verified(sets, threshold), "links")
