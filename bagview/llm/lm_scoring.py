@@ -126,7 +126,7 @@ class Network:
         out[order] = total
         return out
 
-    def train(self, stretches: list[np.ndarray], end: int, lanes: int = 32, rate: float = 0.01) -> int:
+    def train(self, stretches: list[np.ndarray], end: int, lanes: int = 64, rate: float = 0.01) -> int:
         """Truncated backpropagation over stretches, ``lanes`` at a time; number of tokens seen."""
         moments = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.w.items()}
         order, seen, updates, size = np.argsort([-len(s) for s in stretches], kind="stable"), 0, 0, self.shape.window
@@ -224,15 +224,21 @@ class Network:
         return cls(shape, w)
 
 
+def _exp_and_sums(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """exp of the rows in place and their sums. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
+    np.exp(np.minimum(x, np.float32(80), out=x), out=x)
+    return x, x @ np.ones(x.shape[1], x.dtype)
+
+
 def _softmax(x: np.ndarray) -> np.ndarray:
-    x = np.exp(x - x.max(axis=1, keepdims=True))
-    return x / x.sum(axis=1, keepdims=True)
+    x, total = _exp_and_sums(x)
+    x *= (1 / total)[:, None]
+    return x
 
 
 def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
-    x -= x.max(axis=1, keepdims=True)
-    got = x[np.arange(len(at)), at].astype(np.float64)
-    return got - np.log(np.exp(x, out=x).sum(axis=1))
+    got = np.minimum(x[np.arange(len(at)), at], np.float32(80)).astype(np.float64)
+    return got - np.log(_exp_and_sums(x)[1].astype(np.float64))
 
 
 def word_counts(train: DataFrame, most: int = 200_000) -> DataFrame:
@@ -310,11 +316,14 @@ def lexicon(counts: DataFrame, shape: Shape, head_words: int) -> Lexicon:
     return Lexicon([w for w, _ in pairs], np.array([c for _, c in pairs], np.int64), int(n), int(v), min(len(pairs), shape.classes**2 - 1))
 
 
-def _stretch(ids: np.ndarray, text: bytes, share: int, part: int, window: int) -> np.ndarray:
-    """One ``share``-th of the document in whole windows, at a place set by its text; another one for each part."""
-    n = min(len(ids), -(-len(ids) // (share * window)) * window)
-    begin = (zlib.crc32(text) + part * n) % (len(ids) - n + 1)
-    return ids[begin : begin + n]
+def _stretch(lex: Lexicon, text: bytes, share: int, part: int, window: int) -> np.ndarray:
+    """Symbols of one ``share``-th of the document in whole windows, at a place set by its text; another one for each part."""
+    words = words_of(text)
+    whole = len(words) + 1
+    n = min(whole, -(-whole // (share * window)) * window)
+    begin = (zlib.crc32(text) + part * n) % (whole - n + 1)
+    ids = lex.ids(words[begin : begin + n])  # ends with the end of the document
+    return lex.symbols_of(ids if begin + n == whole else ids[:-1])
 
 
 def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int) -> Network:
@@ -333,7 +342,7 @@ def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int)
             tokens = 0
             for whole in batches:
                 for batch in rows_of(whole, 32 << 20):
-                    stretches = [_stretch(lexicon_.symbols_of(lexicon_.ids(words_of(x))), x, share, part, shape.window) for x in (v.as_py() for v in batch.column(0))]
+                    stretches = [_stretch(lexicon_, x, share, part, shape.window) for x in (v.as_py() for v in batch.column(0))]
                     tokens += own.train(stretches, lexicon_.end, rate=rate)
             if tokens:
                 data = np.frombuffer(own.pack(), np.float32) * np.float32(tokens)
@@ -391,7 +400,7 @@ def score_heads(docs: DataFrame, lex: Lexicon, network: Network, held_out_col: s
     return docs.select("doc_id", held_out_col, F.col("text").cast("binary").alias("text")).mapInArrow(run, schema)
 
 
-def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2, share: int = 8) -> DataFrame:
+def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2, share: int = 16) -> DataFrame:
     """Counts, unigram base and network score of every row; learns from rows whose crc32(id) mod 10 is not 0."""
     shape = shape or Shape()
     rows = texts(docs).withColumn("held_out", F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 10 == 0, F.lit(False)))
