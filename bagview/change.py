@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bagview.operators import bag
+from bagview.operators.durable import durable
 from bagview.operators.bag import quoted
 from bagview.plans import ir
 from bagview.plans.ir import MULT, BagError, Node
@@ -170,8 +171,8 @@ def normalize(pair: ChangePair, old_of_keys: DataFrame) -> ChangePair:
     return ChangePair.of_net(net)
 
 
-def normalize_transaction(t: Transaction, keep=lambda df, name: df.persist()) -> Transaction:
-    """``t`` with each stored bag's change strongly minimal; ``keep`` makes the small results stay (persist or write).
+def normalize_transaction(t: Transaction, keep=durable) -> Transaction:
+    """``t`` with each stored bag's change strongly minimal; ``keep`` makes the small results stay (writes them by default).
 
     Required before propagation: with less, the clauses for monus, minimum, maximum, product and duplicate
     elimination give wrong views.

@@ -16,8 +16,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bagview.operators import bag
+from bagview.operators.durable import durable
 from bagview.operators.bag import quoted
-from bagview.plans.ir import MULT, BagError, Node
+from bagview.plans.ir import MULT, BagError, Node, walk
 
 BROADCAST_ROWS = 1_000_000
 
@@ -32,12 +33,9 @@ class Lowering:
     trace: list[str] = field(default_factory=list)
     _made: dict[int, DataFrame] = field(default_factory=dict)
     _small: dict[int, bool] = field(default_factory=dict)
-    _kept: list[DataFrame] = field(default_factory=list)
-
-    def release(self) -> None:
-        for df in self._kept:
-            df.unpersist()
-        self._kept.clear()
+    _alive: list[DataFrame] = field(default_factory=list)
+    _uses: dict[int, int] = field(default_factory=dict)
+    _counted: dict[int, DataFrame] = field(default_factory=dict)
 
     # --- sizes
 
@@ -72,9 +70,30 @@ class Lowering:
     def bag(self, e: Node) -> DataFrame:
         """``e`` as a loose counted bag; shared sub-expressions are lowered once."""
         if id(e) not in self._made:
-            self._made[id(e)] = self._lower(e)
+            if not self._uses:
+                self._count_uses(e)
+            df = self._lower(e)
+            if self._uses.get(id(e), 0) > 1 and e.op in ("monus", "min", "max", "dedup", "product", "join") and self.small and (self.driven and self.is_small(e) or not self.driven and e.op in ("monus", "min", "max")):
+                df = durable(df, "shared")  # used again: a plan is a tree, so sharing has to be made here
+            self._made[id(e)] = df
         return self._made[id(e)]
 
+    def _count_uses(self, *roots: Node) -> None:
+        """How often each node stands as an argument in the expressions to be lowered."""
+        seen: set[int] = set()
+        for root in roots:
+            for n in walk(root):
+                if id(n) not in seen:
+                    seen.add(id(n))
+                    for k in n.kids:
+                        self._uses[id(k)] = self._uses.get(id(k), 0) + 1
+
+    def bags(self, *roots: Node) -> list[DataFrame]:
+        """Several expressions together, what they share lowered once."""
+        self._uses = {}
+        self._count_uses(*roots)
+        return [self.bag(e) for e in roots]
+
     def exact(self, e: Node) -> DataFrame:
         df = self.bag(e)
         return df if e.op in ("monus", "min", "max", "dedup") else bag.exact(df)
@@ -146,14 +165,17 @@ class Lowering:
     # --- retrieval
 
     def keep(self, df: DataFrame) -> DataFrame:
-        df = df.persist()
-        self._kept.append(df)
-        return df
+        return durable(df, "kept")
 
     def bounded(self, df: DataFrame) -> DataFrame:
-        """``df`` with a broadcast hint if it has at most ``broadcast_rows`` rows (counted, kept)."""
+        """``df``, written once, with a broadcast hint if it has at most ``broadcast_rows`` rows."""
+        if id(df) in self._counted:
+            return self._counted[id(df)]
         kept = self.keep(df)
-        return F.broadcast(kept) if kept.limit(self.broadcast_rows + 1).count() <= self.broadcast_rows else kept
+        out = F.broadcast(kept) if kept.limit(self.broadcast_rows + 1).count() <= self.broadcast_rows else kept
+        self._counted[id(df)] = self._counted[id(out)] = out
+        self._alive.append(df)
+        return out
 
     def probe(self, e: Node, keys: DataFrame) -> DataFrame:
         """The tuples of ``e`` whose columns named in ``keys`` (distinct rows) occur there, loose."""
