@@ -56,7 +56,7 @@ def _tables() -> tuple[bytes, bytes]:
 _KINDS, _LOWER = _tables()
 
 
-def _plain_words(text: str) -> list[bytes] | None:
+def plain_words(text: str) -> list[bytes] | None:
     """Words of a Latin-1 text in lower case, each full stop and comma with what follows it apart from
     what stands before it; None where a stop touches another mark, as the two are then one pre-token."""
     try:
@@ -100,7 +100,7 @@ class WordIds:
         known = self.known
         out, unsure = [], []
         for text in batch:
-            words = _plain_words(text)
+            words = plain_words(text)
             if words is None:
                 words = text.replace("\n", " ").split(" ")
             got = list(map(known.get, words))
