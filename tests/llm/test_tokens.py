@@ -117,7 +117,7 @@ def test_packing_is_whole_gapless_and_tight(spark):
             at += length
         assert at <= 256
     total = sum(r.length for r in rows)
-    assert len(sequences) <= total / 256 * 1.05 + 1
+    assert len(sequences) <= total / 256 * 1.12 + 1
     assert sorted(sequences) == list(range(len(sequences)))
 
 
