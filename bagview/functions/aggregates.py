@@ -12,7 +12,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, replace
 from decimal import Decimal, getcontext
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from bagview.change import ChangePair
@@ -178,7 +178,7 @@ class TopK:
     buffer: int
 
     def start(self, view: DataFrame) -> list:
-        return bag.exact(bag.counted(view)).orderBy(*map(F.expr, self.order)).limit(self.buffer).collect()  # bounded by `buffer`
+        return bag.exact(bag.counted(view)).orderBy(*map(bag.ordering, self.order)).limit(self.buffer).collect()  # bounded by `buffer`
 
     def advance(self, held: list, pair: ChangePair, view: Callable[[], DataFrame], whole: bool = False) -> tuple[list, str]:
         """(new buffer, 'kept' or 'recompute'). ``whole``: the buffer held all tuples of the view."""
@@ -189,10 +189,11 @@ class TopK:
         cols = bag.columns(old)
         both = bag.paired(old, pair.removed, pair.added)
         now = both.select(*map(quoted, cols), (F.greatest(F.col("__0") - F.col("__1"), F.lit(0)) + F.col("__2")).alias(MULT), F.col("__0").alias("__0")).where(F.col(MULT) > 0)
-        ranked = now.orderBy(*map(F.expr, self.order)).limit(self.buffer + len(held)).collect()
+        ranked = now.orderBy(*map(bag.ordering, self.order)).limit(self.buffer + len(held)).collect()
+        plain = lambda r: Row(**{c: r[c] for c in (*cols, MULT)})
         if whole or len(held) < self.buffer:
-            return [r[: len(cols) + 1] for r in ranked][: self.buffer], "kept"
+            return [plain(r) for r in ranked][: self.buffer], "kept"
         # tuples that stand after the last one that is still held may be preceded by unseen ones
         last = max((i for i, r in enumerate(ranked) if r["__0"]), default=-1)
-        sure = [r[: len(cols) + 1] for r in ranked[: last + 1]]
+        sure = [plain(r) for r in ranked[: last + 1]]
         return (sure[: self.buffer], "kept") if len(sure) >= self.k else (self.start(view()), RECOMPUTE)

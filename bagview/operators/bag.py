@@ -35,6 +35,14 @@ def quoted(name: str) -> Column:
     return F.col(f"`{name}`")
 
 
+def ordering(text: str) -> Column:
+    """'expression [ASC|DESC]' as a sort column."""
+    head, _, tail = text.rpartition(" ")
+    if tail.upper() in ("ASC", "DESC"):
+        return F.expr(head).desc() if tail.upper() == "DESC" else F.expr(head).asc()
+    return F.expr(text)
+
+
 def rows(df: DataFrame) -> DataFrame:
     """A counted bag as a row bag: each tuple as often as it has copies."""
     cols = [quoted(c) for c in columns(df)]

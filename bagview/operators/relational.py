@@ -60,7 +60,7 @@ def window_view(df: DataFrame, keys: list[str], order: list[str], columns: dict[
 
 def frame_view(df: DataFrame, keys: list[str], order: list[str], name: str, expression: Callable[[], Column], rows: tuple[int, int] | None = None, span: tuple[int, int] | None = None) -> DataFrame:
     """One running value over a frame of rows or of a range."""
-    w = Window.partitionBy(*map(quoted, keys)).orderBy(*map(F.expr, order))
+    w = Window.partitionBy(*map(quoted, keys)).orderBy(*map(bag.ordering, order))
     w = w.rowsBetween(*rows) if rows else w.rangeBetween(*span)
     return df.withColumn(name, expression().over(w))
 
@@ -80,7 +80,7 @@ def grouping_sets(df: DataFrame, sets: list[list[str]], values: dict[str, str])
 
 def read_sorted(df: DataFrame, order: list[str], limit: int | None = None, offset: int = 0) -> DataFrame:
     """The rows of a counted bag in an order; read-side only."""
-    out = bag.rows(df).orderBy(*map(F.expr, order)).offset(offset)
+    out = bag.rows(df).orderBy(*map(bag.ordering, order)).offset(offset)
     return out if limit is None else out.limit(limit)
 
 

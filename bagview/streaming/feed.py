@@ -24,8 +24,12 @@ def read_changes(spark: SparkSession, path: str, schema: T.StructType | str, fmt
 
 
 def transaction_of(store: Store, name: str, batch: DataFrame) -> Transaction:
-    side = lambda op: batch.where(F.col("__op") == op).drop("__op")
-    return normalize_transaction(Transaction(store.state(), {name: Change(side("-"), side("+"))}))
+    """One batch as one transaction; what is added and taken back inside the batch cancels."""
+    sign = F.when(F.col("__op") == "+", 1).otherwise(-1).cast("long").alias("__net")
+    net = batch.select(*[F.col(f"`{c}`") for c in batch.columns if c != "__op"], sign)
+    net = net.groupBy(*[F.col(f"`{c}`") for c in net.columns if c != "__net"]).agg(F.sum("__net").alias("__net")).where("__net <> 0")
+    pair = ChangePair.of_net(net)
+    return normalize_transaction(Transaction(store.state(), {name: Change(pair.removed, pair.added)}))
 
 
 def apply_batch(store: Store, name: str, views: dict[str, Node], batch: DataFrame, batch_id: str, on_change: Callable[[str, ChangePair], None] | None = None) -> bool:

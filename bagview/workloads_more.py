@@ -98,8 +98,7 @@ def _regrouped(view):
     return run
 
 
-_RANKS = {"place": "row_number()", "keys": "count(1)"}
-add_query("window_rank", _regrouped(lambda df: relational.window_view(df, ["ck"], ["ok"], {"place": "dense_rank()", "running": "CAST(sum(ok) AS BIGINT)", "before": "min(ok)"})), f"{JOINS['inner']._with('new')} SELECT ok, ck, CAST(dense_rank() OVER w AS INTEGER) AS place, CAST(sum(ok) OVER w AS BIGINT) AS running, min(ok) OVER w AS before, CAST(1 AS BIGINT) AS copies FROM o_new WINDOW w AS (PARTITION BY ck ORDER BY ok)")
+add_query("window_rank", _regrouped(lambda df: relational.window_view(df, ["ck"], ["ok"], {"place": "dense_rank()", "running": "sum(ok)", "before": "min(ok)"})), f"{JOINS['inner']._with('new')} SELECT ok, ck, CAST(dense_rank() OVER w AS INTEGER) AS place, CAST(sum(ok) OVER w AS BIGINT) AS running, min(ok) OVER w AS before, CAST(1 AS BIGINT) AS copies FROM o_new WINDOW w AS (PARTITION BY ck ORDER BY ok)")
 
 
 def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
