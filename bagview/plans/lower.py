@@ -171,12 +171,15 @@ class Lowering:
         """``df``, written once, with a broadcast hint if it has at most ``broadcast_rows`` rows."""
         if id(df) in self._counted:
             return self._counted[id(df)]
-        kept = self.keep(df)
-        out = F.broadcast(kept) if kept.limit(self.broadcast_rows + 1).count() <= self.broadcast_rows else kept
+        out = self.hinted(self.keep(df))
         self._counted[id(df)] = self._counted[id(out)] = out
         self._alive.append(df)
         return out
 
+    def hinted(self, kept: DataFrame) -> DataFrame:
+        """A written bag, broadcast if it has at most ``broadcast_rows`` rows."""
+        return F.broadcast(kept) if kept.limit(self.broadcast_rows + 1).count() <= self.broadcast_rows else kept
+
     def probe(self, e: Node, keys: DataFrame) -> DataFrame:
         """The tuples of ``e`` whose columns named in ``keys`` (distinct rows) occur there, loose."""
         return self._probe(e, self.bounded(keys))

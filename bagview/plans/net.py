@@ -86,26 +86,26 @@ class NetEngine:
         return out.withColumnRenamed(MULT, NET)
 
     def _touched(self, e: Node, kids: list[DataFrame | None]) -> DataFrame:
+        """One small table of the touched tuples with the net change of each argument, written once; it is the
+        key set of the probes and takes part in the sums."""
         cols = [quoted(c) for c in e.names]
-        changes = [k for k in kids if k is not None]
-        kept = [self.low.keep(k.groupBy(*cols).agg(F.sum(NET).alias(NET)).where(f"{NET} <> 0")) for k in changes]
-        keys = kept[0].select(*cols) if len(kept) == 1 else kept[0].select(*cols).union(kept[1].select(*cols)).distinct()
-        keys = self.low.bounded(keys)
-        net = {i: k for i, k in zip([i for i, k in enumerate(kids) if k is not None], kept, strict=True)}
-        parts = []
+        n, zero = len(kids), F.lit(0).cast("long")
+        tagged = [k.select(*cols, *[(F.col(NET) if i == j else zero).alias(f"__d{j}") for j in range(n)]) for i, k in enumerate(kids) if k is not None]
+        union = tagged[0] if len(tagged) == 1 else tagged[0].unionAll(tagged[1])
+        moved = union.groupBy(*cols).agg(*[F.sum(f"__d{j}").alias(f"__d{j}") for j in range(n)]).where(" OR ".join(f"__d{j} <> 0" for j in range(n)))
+        touched = self.low.keep(moved)
+        keys = self.low.hinted(touched.select(*cols))
+        parts = [touched.select(*cols, *[zero.alias(f"__{j}") for j in range(n)], *[f"__d{j}" for j in range(n)])]
         for i, kid in enumerate(e.kids):
             old = self.low._probe(kid, keys)
-            parts.append(old.select(*cols, F.lit(2 * i).alias("__slot"), F.col(MULT).alias("__n")))
-            if i in net:
-                parts.append(net[i].select(*cols, F.lit(2 * i + 1).alias("__slot"), F.col(NET).alias("__n")))
-        union = parts[0]
+            parts.append(old.select(*cols, *[(F.col(MULT) if i == j else zero).alias(f"__{j}") for j in range(n)], *[zero.alias(f"__d{j}") for j in range(n)]))
+        every = parts[0]
         for p in parts[1:]:
-            union = union.unionAll(p)
-        at = lambda j: F.coalesce(F.sum(F.when(F.col("__slot") == j, F.col("__n"))), F.lit(0)).cast("long").alias(f"__{j}")
-        sums = union.groupBy(*cols).agg(*[at(j) for j in range(2 * len(e.kids))])
-        s, t = F.col("__0"), F.col("__2") if len(kids) > 1 else F.lit(0).cast("long")
-        s_new, t_new = s + F.col("__1"), (t + F.col("__3")) if len(kids) > 1 else t
-        return sums.select(*cols, (bag.law(e.op, s_new, t_new) - bag.law(e.op, s, t)).alias(NET)).where(f"{NET} <> 0")
+            every = every.unionAll(p)
+        sums = every.groupBy(*cols).agg(*[F.sum(f"__{x}{j}").alias(f"__{x}{j}") for x in ("", "d") for j in range(n)])
+        s, ds = F.col("__0"), F.col("__d0")
+        t, dt = (F.col("__1"), F.col("__d1")) if n > 1 else (zero, zero)
+        return sums.select(*cols, (bag.law(e.op, s + ds, t + dt) - bag.law(e.op, s, t)).alias(NET)).where(f"{NET} <> 0")
 
 
 def propagate_net(t: Transaction, e: Node) -> ChangePair:
