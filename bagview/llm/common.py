@@ -7,7 +7,7 @@ import re
 import shutil
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -38,6 +38,16 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+_TABLES: dict[str, Callable[[], object]] = {}
+
+
+def keep_tables(owner: str, clear: Callable[[], object]) -> None:
+    """A worker keeps the word tables of the operator that runs in it; those that others left are dropped."""
+    for other in [k for k in _TABLES if k != owner]:
+        _TABLES.pop(other)()
+    _TABLES[owner] = clear
+
+
 def texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Only the two columns that text operators read, a null text as the empty one."""
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))

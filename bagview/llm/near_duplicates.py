@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bagview.llm.common import durable, rows_of, texts
+from bagview.llm.common import durable, keep_tables, rows_of, texts
 from bagview.llm.components import components
 
 BLOCK_TEXTS, BLOCK_SHINGLES = 1024, 1_000_000
@@ -54,7 +54,7 @@ def shingles(text: str, n: int = 5) -> np.ndarray:
     known = _WORDS
     got = list(map(known.get, words))
     if None in got:
-        if len(known) > 500_000:
+        if len(known) > 300_000:
             known.clear()
         for i, h in enumerate(got):
             if h is None:
@@ -106,6 +106,7 @@ def signatures(docs: DataFrame, forest: Forest, n: int) -> DataFrame:
     """doc_id, MD5 of the text, digest of the shingle set, its size, and its label in each tree (none for an empty set)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_tables("near_duplicates", _WORDS.clear)
         for whole in batches:
             for batch in rows_of(whole):
                 digests, sizes, labels = [], [], []
@@ -123,6 +124,7 @@ def sets_of(docs: DataFrame, n: int) -> DataFrame:
     """node (digest) and packed shingles of each row's text; rows whose text has another digest go."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_tables("near_duplicates", _WORDS.clear)
         for whole in batches:
             for batch in rows_of(whole):
                 rows, packed = [], []

@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from bagview.llm.common import durable, rows_of, texts
+from bagview.llm.common import durable, keep_tables, rows_of, texts
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PLACES = T.StructType([T.StructField(n, T.LongType(), False) for n in ("p_length", "p_first", "p_count", "p_sequence", "p_offset")])
@@ -90,6 +90,7 @@ class WordIds:
         self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends_word[[i for s, i in vocabulary.items() if s.endswith("</w>")]] = True
         self.most = most_words
+        keep_tables("packing", _WORDS.clear)
         self.known: dict[str | bytes, bytes] = _WORDS.setdefault(path, {"": b""})
 
     def encode(self, batch: list[str]) -> list[bytes]:
@@ -139,12 +140,12 @@ class WordIds:
                 self.known[word] = _le32(e.ids)
 
 
-def piece_table(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per piece of at most ``capacity`` ids; ids themselves stay in the worker."""
+def piece_table(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int, id_col: str = "doc_id", text_col: str = "text", most_words: int = 1_000_000) -> DataFrame:
+    """One row per piece of at most ``capacity`` ids; ids themselves stay in the worker, whose table of words has ``most_words`` entries."""
     tail = end_id.to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = WordIds(tokenizer_path)
+        words = WordIds(tokenizer_path, most_words)
         for whole in batches:
             for batch in rows_of(whole):
                 out: list[list] = [[], [], [], [], []]
@@ -240,8 +241,8 @@ def pack(pieces: DataFrame, capacity: int, rows_per_salt: int = 500_000) -> Data
     )
 
 
-def pack_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 2, capacity: int = 4096) -> DataFrame:
-    return pack(durable(piece_table(docs, tokenizer_path, end_id, capacity), "pieces"), capacity)
+def pack_documents(docs: DataFrame, tokenizer_path: str, end_id: int = 2, capacity: int = 4096, most_words: int = 1_000_000) -> DataFrame:
+    return pack(durable(piece_table(docs, tokenizer_path, end_id, capacity, most_words=most_words), "pieces"), capacity)
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

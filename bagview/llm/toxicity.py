@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bagview.llm.common import rows_of, texts
+from bagview.llm.common import keep_tables, rows_of, texts
 
 #: Bytes for word splitting: A-Z in lower case, other ASCII but letters as blanks.
 _LETTERS = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b > 127 else 32 for b in range(256))
@@ -86,15 +86,18 @@ class Model:
         self.of_word: dict[bytes, int] = {}
         self.lists: list[list[int]] = [[]]
 
+    def forget(self) -> None:
+        self.of_word.clear()
+        del self.lists[1:]
+
     def values(self, text: bytes) -> tuple[np.ndarray, np.ndarray]:
         """(feature numbers, values) of a text."""
         words = words_of(text)
         known = self.of_word
         got = list(map(known.get, words))
         if None in got:
-            if len(known) > 500_000:
-                known.clear()
-                del self.lists[1:]
+            if len(known) > 300_000:
+                self.forget()
                 got = [None] * len(words)
             for i, k in enumerate(got):
                 if k is None:
@@ -166,6 +169,7 @@ def score_documents(docs: DataFrame, model: Model, cut: float = 0.5) -> DataFram
     known = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_tables("toxicity", known.value.forget)
         for whole in batches:
             for batch in rows_of(whole):
                 found = [known.value.grades(v.as_py()) for v in batch.column(1)]
@@ -184,6 +188,7 @@ def keep_clean(docs: DataFrame, model: Model, cut: float = 0.5) -> DataFrame:
     known, schema, at = docs.sparkSession.sparkContext.broadcast(model), docs.schema, docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keep_tables("toxicity", known.value.forget)
         for batch in batches:
             found = [known.value.grades((v.as_py() or "").encode())[0] <= cut for v in batch.column(at)]
             yield batch.filter(pa.array(found, pa.bool_()))
