@@ -33,7 +33,7 @@ def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), most_words=400_000)  # workers have run three stages before
 
 
 STAGES = [
