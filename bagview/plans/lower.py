@@ -177,8 +177,8 @@ class Lowering:
         return out
 
     def hinted(self, kept: DataFrame) -> DataFrame:
-        """A written bag, broadcast if it has at most ``broadcast_rows`` rows."""
-        return F.broadcast(kept) if kept.limit(self.broadcast_rows + 1).count() <= self.broadcast_rows else kept
+        """A written bag, broadcast if it has at most ``broadcast_rows`` rows (the count comes from file footers)."""
+        return F.broadcast(kept) if kept.count() <= self.broadcast_rows else kept
 
     def probe(self, e: Node, keys: DataFrame) -> DataFrame:
         """The tuples of ``e`` whose columns named in ``keys`` (distinct rows) occur there, loose."""

@@ -48,6 +48,9 @@ def cases(spark: SparkSession, sf_dir: str) -> dict:
         w = Workload({**{k: v for k, v in UNPAID.bases.items() if k != "paid"}, "paid": base}, UNPAID.view, UNPAID.sql, UNPAID.columns)
         t, e = w.transaction(spark, sf_dir)
         out[f"sweep_net_1_in_{m}"] = lambda t=t, e=e: drain(NetEngine(t).pair(e).signed())
+        slices = {n: Base(b.old, f"{b.old} AND l_orderkey % {m} = 0", "") for n, b in LINEAR.bases.items()}
+        t, e = Workload(slices, LINEAR.view, LINEAR.sql, LINEAR.columns).transaction(spark, sf_dir)
+        out[f"sweep_linear_1_in_{m}"] = lambda t=t, e=e: drain(NetEngine(t).pair(e).signed())
     out["owe_new_incremental"] = lambda: drain(workloads.QUERIES["owe_new_incremental"](spark, sf_dir))
     try:
         from bagview.llm.queries import QUERIES
