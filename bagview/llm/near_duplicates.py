@@ -241,9 +241,9 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, n: int = 5, trees:
     named = nodes.select("digest", "rep", "copies").join(classes.select(F.col("node").alias("digest"), "label"), "digest", "left").join(links.groupBy(F.col("node").alias("digest")).agg(F.sum("links").alias("links")), "digest", "left")
     named = named.withColumn("label", F.coalesce("label", "digest"))
     ids = named.groupBy("label").agg(F.min("rep").alias("class_id"))
-    found = named.join(ids, "label").select("digest", "class_id", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
+    found = named.join(ids, "label").select("digest", "class_id", F.hex("label").alias("class_key"), (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
     return signed.drop("labels").join(found, "digest", "left").select(
-        "doc_id", "text_md5", F.when(F.col("size") > 0, F.col("class_id")).otherwise(F.col("doc_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("size").alias("n_shingles")
+        "doc_id", "text_md5", "class_key", F.when(F.col("size") > 0, F.col("class_id")).otherwise(F.col("doc_id")).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), F.col("size").alias("n_shingles")
     )
 
 
@@ -251,11 +251,16 @@ def keep_one_of_each(docs: DataFrame, threshold: float = 0.8, n: int = 5) -> Dat
     """The rows of ``docs`` with the smallest id of their class, once each; texts without words stay. Columns as before."""
     found = near_duplicates(docs, threshold, n)
     ours = F.struct("doc_id", "text_md5")
-    kept = found.groupBy("class_id", (F.col("n_shingles") > 0).alias("worded")).agg(F.min(F.when(F.col("doc_id").eqNullSafe(F.col("class_id")), ours)).alias("k"))
-    kept = kept.select(F.col("k.doc_id").alias("k_id"), F.col("k.text_md5").alias("k_md5")).distinct()
-    marked = docs.withColumn("__md5", F.md5(F.coalesce("text", F.lit(""))))
-    return marked.join(kept, marked["doc_id"].cast("long").eqNullSafe(kept["k_id"]) & (F.col("__md5") == F.col("k_md5")), "left_semi").dropDuplicates(["doc_id", "__md5"]).select(*docs.columns)
+    first = F.min(F.when(F.col("doc_id").eqNullSafe(F.col("class_id")), ours)).alias("k")
+    kept = found.where("n_shingles > 0").groupBy("class_key").agg(first).select("k.*").union(found.where("n_shingles = 0").select("doc_id", "text_md5"))
+    kept = kept.toDF("k_id", "k_md5").distinct()
+    own = "__md5"
+    while own in docs.columns:
+        own += "_"
+    marked = docs.withColumn(own, F.md5(F.coalesce("text", F.lit(""))))
+    same = marked["doc_id"].cast("long").eqNullSafe(kept["k_id"]) & (marked[own] == kept["k_md5"])
+    return marked.join(kept, same, "left_semi").dropDuplicates(["doc_id", own]).select(*[f"`{c}`" for c in docs.columns])
 
 
 def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("text_md5")
+    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet")).drop("text_md5", "class_key")

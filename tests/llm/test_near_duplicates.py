@@ -109,3 +109,13 @@ def test_components_of_chains_and_hubs(spark):
     assert {got[names[i]] for i in range(100)} == {min(names[:100])}
     assert {got[names[i]] for i in range(100, 200)} == {min(names[100:200])}
     assert got[names[200]] == got[names[201]] == min(names[200:202])
+
+
+def test_one_of_each_stays(spark):
+    words = " ".join(map(str, range(40)))
+    rows = [(5, words, "a", None, 1), (3, words + " x", "b", "q", 2), (3, words + " x", "b", "q", 2), (9, None, None, None, None), (10, "", None, None, None), (None, "other text of a few words", "c", None, 3), (3, "quite another text under the same id", "d", None, 4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, __md5 string, k_md5 string, k_id int")
+    out = nd.keep_one_of_each(df)
+    assert out.columns == df.columns
+    assert sorted(map(tuple, out.collect()), key=str) == sorted([rows[1], *rows[3:]], key=str)
+    assert nd.keep_one_of_each(df.where("false")).collect() == []
