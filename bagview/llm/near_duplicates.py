@@ -54,7 +54,7 @@ def shingles(text: str, n: int = 5) -> np.ndarray:
     known = _WORDS
     got = list(map(known.get, words))
     if None in got:
-        if len(known) > 300_000:
+        if len(known) > 150_000:
             known.clear()
         for i, h in enumerate(got):
             if h is None:

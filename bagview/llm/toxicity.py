@@ -96,7 +96,7 @@ class Model:
         known = self.of_word
         got = list(map(known.get, words))
         if None in got:
-            if len(known) > 300_000:
+            if len(known) > 100_000:
                 self.forget()
                 got = [None] * len(words)
             for i, k in enumerate(got):
