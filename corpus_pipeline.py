@@ -18,12 +18,19 @@ from bagview.llm.common import durable
 ORACLE_SQL = None
 
 
+def _small_batches(spark: SparkSession) -> None:
+    """Documents are long, so fewer of them go to a Python worker at once (a run-time setting of the session)."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2000")
+
+
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _small_batches(spark)
     model = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return toxicity.keep_clean(docs, model)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    _small_batches(spark)
     return near_duplicates.keep_one_of_each(docs)
 
 
@@ -33,7 +40,8 @@ def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), most_words=400_000)  # workers have run three stages before
+    _small_batches(spark)
+    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), most_words=250_000)  # workers have run three stages before
 
 
 STAGES = [
