@@ -179,7 +179,7 @@ def score_documents(docs: DataFrame, model: Model, cut: float = 0.5) -> DataFram
     return texts(docs).select("doc_id", F.col("text").cast("binary").alias("text")).mapInArrow(run, "doc_id long, severity double, p_toxic double, toxic boolean")
 
 
-def train(docs: DataFrame, labels: DataFrame, most_rows: int = 6000, most_chars: int = 20_000) -> Model:
+def train(docs: DataFrame, labels: DataFrame, most_rows: int = 4000, most_chars: int = 20_000) -> Model:
     return fit(labelled_sample(docs, labels, most_rows, most_chars))
 
 
