@@ -6,9 +6,9 @@ stays a table), and the weights. The words whose counts reach a power of two tha
 of the head form the network's vocabulary, every other word is the symbol "rare" times the word's share
 of the rare mass, so scores are probabilities over all known words and one unknown.
 
-Training: every training document gives a stretch of windows at a place set by its own text. Each task
+Training: every round goes over every window of every training document. Each task
 runs truncated backpropagation through time in numpy on its own documents from common weights, the state
-carried from window to window; weights are averaged by tokens, level by level, so no
+carried from window to window from the start of the document; weights are averaged by tokens, level by level, so no
 task or driver holds more than ``FAN_IN`` sets of weights. The start is the unigram model exactly.
 
 Scoring: whole documents, in windows with the state carried across, lanes sorted by length.
@@ -20,6 +20,7 @@ gives an empty table; other columns are not read.
 
 from __future__ import annotations
 
+import heapq
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -127,41 +128,60 @@ class Network:
         return out
 
     def train(self, stretches: list[np.ndarray], end: int, lanes: int = 64, rate: float = 0.01) -> int:
-        """Truncated backpropagation over stretches, ``lanes`` at a time; number of tokens seen."""
+        """Truncated backpropagation over stretches, dealt to ``lanes`` of about equal length; number of tokens seen.
+
+        The state is carried from window to window and starts anew with each stretch.
+        """
         moments = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.w.items()}
-        order, seen, updates, size = np.argsort([-len(s) for s in stretches], kind="stable"), 0, 0, self.shape.window
-        groups = [order[i : i + lanes] for i in range(0, len(order), lanes)]
-        np.random.default_rng(len(groups)).shuffle(groups)
-        for group in groups:
-            docs = [stretches[i] for i in group]
-            state, previous = np.zeros((len(docs), self.shape.hidden), np.float32), np.full(len(docs), end)
-            for at in range(0, len(docs[0]), size):
-                n = sum(len(d) > at for d in docs)
-                steps = min(size, len(docs[0]) - at)
-                block = np.full((n, steps), -1)
-                for i in range(n):
-                    part = docs[i][at : at + steps]
-                    block[i, : len(part)] = part
-                grads, state = self._window(block, previous[:n], state[:n])
-                previous = np.where(block[:, -1] >= 0, block[:, -1], end)
-                updates, count = updates + 1, int((block >= 0).sum())
-                seen += count
-                for k, g in grads.items():
-                    m, v = moments[k]
-                    g *= 1.0 / count
-                    m += 0.1 * (g - m)
-                    v += 0.01 * (g * g - v)
-                    self.w[k] -= rate * (m / (1 - 0.9**updates)) / (np.sqrt(v / (1 - 0.99**updates)) + 1e-6)
+        updates, seen, size = 0, 0, self.shape.window
+        rows = _dealt(stretches, lanes)
+        texts_ = [np.concatenate([stretches[i] for i in row]) for row in rows]
+        starts = [np.cumsum([0, *(len(stretches[i]) for i in row[:-1])]) for row in rows]
+        state, previous = np.zeros((len(rows), self.shape.hidden), np.float32), np.full(len(rows), end)
+        for at in range(0, len(texts_[0]) if rows else 0, size):
+            n = sum(len(x) > at for x in texts_)
+            steps = min(size, len(texts_[0]) - at)
+            block, fresh = np.full((n, steps), -1), np.zeros((n, steps), bool)
+            for i in range(n):
+                part = texts_[i][at : at + steps]
+                block[i, : len(part)] = part
+                a, b = np.searchsorted(starts[i], (at, at + steps))
+                fresh[i, starts[i][a:b] - at] = True
+            grads, state = self._window(block, previous[:n], state[:n], fresh, end)
+            previous = np.where(block[:, -1] >= 0, block[:, -1], end)
+            updates, count = updates + 1, int((block >= 0).sum())
+            seen += count
+            for k, g in grads.items():
+                m, v = moments[k]
+                g *= 0.1 / count
+                m *= 0.9
+                m += g
+                g *= g
+                v *= 0.99
+                v += g  # a tenth of a gradient, squared: a hundredth of its square
+                np.multiply(v, 1 / (1 - 0.99**updates), out=g)
+                np.sqrt(g, out=g)
+                g += 1e-6
+                np.divide(m, g, out=g)
+                g *= rate / (1 - 0.9**updates)
+                self.w[k] -= g
         return seen
 
-    def _window(self, block: np.ndarray, previous: np.ndarray, state: np.ndarray) -> tuple[dict, np.ndarray]:
-        """Summed gradients over one window, nothing beyond it; and the state after it."""
+    def _window(self, block: np.ndarray, previous: np.ndarray, state: np.ndarray, fresh: np.ndarray | None = None, end: int = 0) -> tuple[dict, np.ndarray]:
+        """Summed gradients over one window, nothing beyond it; and the state after it. A text starts after ``end`` where ``fresh``."""
         h, c, w = self.shape.hidden, self.shape.classes, self.w
         n, steps = block.shape
         inputs = np.concatenate([previous[:, None], np.maximum(block[:, :-1], 0)], axis=1)
+        if fresh is None:
+            fresh = np.zeros(block.shape, bool)
+        inputs[fresh] = end
+        anew = [np.flatnonzero(x) for x in fresh.T]
         kept: list = []
         states = np.empty((steps, n, h), np.float32)
         for t in range(steps):
+            if len(anew[t]):
+                state = state.copy()
+                state[anew[t]] = 0
             state = self.step(w["gates"][inputs[:, t]], state, kept)
             states[t] = state
         valid = block.T >= 0
@@ -183,6 +203,7 @@ class Network:
             d_u[:, 2 * h :] *= r
             d_recur += before.T @ d_u
             carry = d * z + d_u @ w["recur"].T
+            carry[anew[t]] = 0
         table = np.zeros_like(w["gates"])
         ids = inputs.T.ravel()
         order = np.argsort(ids, kind="stable")
@@ -224,6 +245,20 @@ class Network:
         return cls(shape, w)
 
 
+def _dealt(stretches: list[np.ndarray], lanes: int) -> list[list[int]]:
+    """Every stretch once, in at most ``lanes`` rows of about equal length, the longest row first."""
+    rows: list[list[int]] = [[] for _ in range(min(lanes, len(stretches)))]
+    held = [(0, i) for i in range(len(rows))]
+    for i in np.argsort([-len(x) for x in stretches], kind="stable").tolist():
+        length, row = heapq.heappop(held)
+        rows[row].append(i)
+        heapq.heappush(held, (length + len(stretches[i]), row))
+    rnd = np.random.default_rng(len(stretches))
+    for row in rows:
+        rnd.shuffle(row)
+    return [rows[i] for _, i in sorted(held, key=lambda x: (-x[0], x[1]))]
+
+
 def _exp_and_sums(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """exp of the rows in place and their sums. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
     np.exp(np.minimum(x, np.float32(80), out=x), out=x)
@@ -317,7 +352,7 @@ def lexicon(counts: DataFrame, shape: Shape, head_words: int) -> Lexicon:
 
 
 def _stretch(lex: Lexicon, text: bytes, share: int, part: int, window: int) -> np.ndarray:
-    """Symbols of one ``share``-th of the document in whole windows, at a place set by its text; another one for each part."""
+    """Symbols of the document; if ``share`` is above 1, of that part of it in whole windows, at a place set by its text and ``part``."""
     words = words_of(text)
     whole = len(words) + 1
     n = min(whole, -(-whole // (share * window)) * window)
@@ -327,7 +362,7 @@ def _stretch(lex: Lexicon, text: bytes, share: int, part: int, window: int) -> n
 
 
 def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int) -> Network:
-    """Weights after ``rounds`` passes, each over one ``share``-th of every training document."""
+    """Weights after ``rounds`` passes, each over every training document, or one ``share``-th of each."""
     spark = docs.sparkSession
     network = Network.start(shape, lex.mass())
     if not lex.n:
@@ -400,7 +435,7 @@ def score_heads(docs: DataFrame, lex: Lexicon, network: Network, held_out_col: s
     return docs.select("doc_id", held_out_col, F.col("text").cast("binary").alias("text")).mapInArrow(run, schema)
 
 
-def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2, share: int = 16) -> DataFrame:
+def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2, share: int = 1) -> DataFrame:
     """Counts, unigram base and network score of every row; learns from rows whose crc32(id) mod 10 is not 0."""
     shape = shape or Shape()
     rows = texts(docs).withColumn("held_out", F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 10 == 0, F.lit(False)))

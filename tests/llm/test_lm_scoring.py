@@ -102,3 +102,27 @@ def test_nothing_to_learn_from(spark):
     r = lm.score_documents(spark.createDataFrame([(alone, "a b")], "doc_id long, text string")).collect()
     assert [(x.n_tokens, x.n_known, x.train_tokens) for x in r] == [(3, 0, 0)] and r[0].score == pytest.approx(0, abs=1e-3) and r[0].base_score == 0
     assert lm.score_documents(spark.createDataFrame([], "doc_id long, text string, words int, n int")).collect() == []
+
+
+def test_every_token_of_every_document_is_trained_on(spark):
+    rows = [(i, t) for i, t in corpus(60, 7) if i is not None and i < 60]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    scores = lambda **k: sorted((r.doc_id, r.score) for r in lm.score_documents(docs, lm.Shape(8, 6, 8), **k).collect())
+    assert scores() == scores(share=1)
+    rnd = np.random.default_rng(3)
+    stretches = [np.append(rnd.integers(0, 15, n), 15) for n in (0, 3, 40, 7, 7, 90, 1)]
+    dealt = lm._dealt(stretches, 3)
+    assert sorted(i for row in dealt for i in row) == list(range(7)) and len(dealt) == 3
+    assert lm.Network.start(lm.Shape(8, 4, 5), np.arange(1.0, 17.0)).train(stretches, 15, lanes=3) == sum(map(len, stretches))
+
+
+def test_documents_in_one_lane_do_not_meet():
+    rnd = np.random.default_rng(5)
+    net = lm.Network.start(lm.Shape(5, 3, 9), np.arange(1.0, 10.0))
+    net.w = {k: (w + rnd.normal(0, 0.3, w.shape)).astype(np.float64) for k, w in net.w.items()}
+    one, two, zero = np.array([[3, 1, 8]]), np.array([[4, 0, 2, 7, 8]]), np.zeros((1, 5))
+    apart = [net._window(x, np.array([8]), zero)[0] for x in (one, two)]
+    fresh = np.zeros((1, 8), bool)
+    fresh[0, [0, 3]] = True
+    joined, _ = net._window(np.concatenate([one, two], axis=1), np.array([8]), zero, fresh, 8)
+    assert all(np.allclose(joined[k], apart[0][k] + apart[1][k], atol=1e-5) for k in joined)
