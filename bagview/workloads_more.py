@@ -112,13 +112,18 @@ add_query("join_asof", _asof, """SELECT l.event_id, l.user_id, r.error_id FROM (
 ASOF LEFT JOIN (SELECT user_id, ts, MAX(event_id) AS error_id FROM events WHERE event_type = 'error' GROUP BY user_id, ts) AS r ON l.user_id = r.user_id AND l.ts >= r.ts""")
 
 
-def _interval(spark: SparkSession, sf_dir: str) -> DataFrame:
-    points = table(spark, sf_dir, "part").select("p_partkey", F.expr(cents("p_retailprice")).alias("price"))
-    spans = table(spark, sf_dir, "supplier").where("s_suppkey % 10 = 1").select("s_suppkey", (F.col("s_suppkey") * 500).alias("low"), (F.col("s_suppkey") * 500 + 1000).alias("high"))
-    return relational.interval_join(points, spans, "price", "low", "high", 1000).groupBy("s_suppkey").agg(F.count("*").alias("n"))
+def _interval(only: str):
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        points = table(spark, sf_dir, "part").select("p_partkey", F.expr(cents("p_retailprice")).alias("price"))
+        spans = table(spark, sf_dir, "supplier").where(only).select("s_suppkey", (F.col("s_suppkey") * 500).alias("low"), (F.col("s_suppkey") * 500 + 1000).alias("high"))
+        return relational.interval_join(points, spans, "price", "low", "high", 1000).groupBy("s_suppkey").agg(F.count("*").alias("n"))
+
+    return run
 
 
-add_query("join_interval", _interval, f"SELECT s_suppkey, COUNT(*) AS n FROM part JOIN supplier ON {cents('p_retailprice')} BETWEEN s_suppkey * 500 AND s_suppkey * 500 + 1000 WHERE s_suppkey % 10 = 1 GROUP BY s_suppkey")
+add_query("join_interval", _interval("s_suppkey % 10 = 1"), f"SELECT s_suppkey, COUNT(*) AS n FROM part JOIN supplier ON {cents('p_retailprice')} BETWEEN s_suppkey * 500 AND s_suppkey * 500 + 1000 WHERE s_suppkey % 10 = 1 GROUP BY s_suppkey")
+# every supplier meets every part
+add_query("join_interval_all", _interval("true"), f"SELECT s_suppkey, COUNT(*) AS n FROM part JOIN supplier ON {cents('p_retailprice')} BETWEEN s_suppkey * 500 AND s_suppkey * 500 + 1000 GROUP BY s_suppkey")
 
 
 def _sets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -9,6 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from __spark_entry__ import queries
 from bagview import baselines, workloads
 from bagview.change import Change, ChangePair, IntegrityRule, State, Transaction, excess_tuples, is_solution, is_strongly_minimal, is_weakly_minimal, normalize_transaction, preview_expr, refresh
 from bagview.functions import aggregates as agg
@@ -240,3 +241,12 @@ def test_entry_and_registry_without_extras():
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert len(workloads.QUERIES) > 150 and set(workloads.QUERIES) == set(workloads.ORACLES)
+
+
+def test_interval_join_of_every_supplier_equals_brute_force(spark):
+    sf = "/root/testdata/sf0.1"
+    got = Counter({r.s_suppkey: r.n for r in queries()["join_interval_all"](spark, sf).collect()})
+    prices = [round(r.p_retailprice * 100) for r in spark.read.parquet(f"{sf}/part.parquet").collect()]
+    keys = [r.s_suppkey for r in spark.read.parquet(f"{sf}/supplier.parquet").collect()]
+    want = Counter({k: sum(k * 500 <= p <= k * 500 + 1000 for p in prices) for k in keys})
+    assert got == +want and any(k % 10 != 1 for k in got)
