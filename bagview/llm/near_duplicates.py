@@ -1,10 +1,10 @@
-"""N-gram Jaccard join by a MinHash LSH forest with exact verification.
+"""N-gram Jaccard join by banded MinHash with exact verification.
 
 A text is the set of its shingles of five words (64-bit hashes; a text of fewer words is one shingle).
-Texts with equal sets are folded first, so copies are counted and never paired. Each of ``trees``
-prefix tries holds the signatures' labels; the matched prefix starts at ``max_depth`` hash values and
-is shortened until a pair at the threshold is found with probability ``recall`` at least. Sets that
-share a prefix in a tree form candidate groups; in these every pair is verified on the shingle sets.
+Texts with equal sets are folded first, so copies are counted and never paired. A set has one label in each
+of ``trees`` bands, made of as many hash values, ``max_depth`` at most, as still find a pair at the threshold
+with probability ``recall``; the number is the same for all sets, no trie is built. Sets that
+share a label form candidate groups; in these every pair is verified on the shingle sets.
 
 Scale: signatures are 8 bytes per tree and text. Shingles are made again only for texts in a candidate
 group and travel once; a group over ``BLOCK_TEXTS`` texts or ``BLOCK_SHINGLES`` shingles is cut into
