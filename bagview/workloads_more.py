@@ -39,6 +39,9 @@ JOINS = {
 }
 for _name, _w in JOINS.items():
     register(f"join_{_name}", _w, "net", ("old", "removed", "added"))
+# the whole customer table; orders without partner come from the transaction, which removes customers
+for _name in ("semi", "anti", "left", "full"):
+    register(f"join_{_name}_all", Workload(JOINS[_name].bases | {"c": PEOPLE}, JOINS[_name].view, JOINS[_name].sql, JOINS[_name].columns), "net")
 register("join_inner_recursive", JOINS["inner"], "recursive", ("removed", "added"))
 _NATIONS = Base("SELECT n_nationkey AS n, n_regionkey AS r FROM nation", "SELECT n_nationkey AS n, n_regionkey AS r FROM nation WHERE n_nationkey = 4")
 _REGIONS = Base("SELECT r_regionkey AS lo, r_regionkey + 1 AS hi FROM region")

@@ -250,3 +250,11 @@ def test_interval_join_of_every_supplier_equals_brute_force(spark):
     keys = [r.s_suppkey for r in spark.read.parquet(f"{sf}/supplier.parquet").collect()]
     want = Counter({k: sum(k * 500 <= p <= k * 500 + 1000 for p in prices) for k in keys})
     assert got == +want and any(k % 10 != 1 for k in got)
+
+
+def test_joins_of_all_customers_equal_brute_force(spark):
+    sf = "/root/testdata/sf0.001"
+    orders = [(r.o_orderkey, r.o_custkey) for r in spark.read.parquet(f"{sf}/orders.parquet").collect()]
+    people = {r.c_custkey for r in spark.read.parquet(f"{sf}/customer.parquet").collect()}
+    got = counter(queries()["join_semi_all_old"](spark, sf).select("ok", "ck", F.col("copies").alias(MULT)))
+    assert got == Counter(x for x in orders if x[1] in people) and any(ck % 3 == 0 for _, ck in got)
