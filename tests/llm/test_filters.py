@@ -35,6 +35,13 @@ def test_mined_rules_equal_counting(spark):
     assert found == {("a", "b", "d"): "block", ("e",): "allow"}
 
 
+def test_rules_of_five_tokens_are_mined(spark):
+    tokens = list("abcde")
+    rows = [(tokens, "block")] * 20 + [([t for t in tokens if t != x], "allow") for x in tokens for _ in range(20)]
+    _, rules = url_filters.mine(spark.createDataFrame(rows, "tokens array<string>, verdict string"), 0.05, 0.9)
+    assert [(sorted(r.antecedent), r.confidence) for r in rules.where("verdict = 'block'").collect()] == [(tokens, 1.0)]
+
+
 def test_no_rows_and_no_labels(spark):
     assert url_filters.judge(spark.createDataFrame([], "page_id long, url string")).collect() == []
     assert [r.verdict for r in url_filters.judge(spark.createDataFrame([(1, "http://q.net/")], "page_id long, url string")).collect()] == ["allow"]
