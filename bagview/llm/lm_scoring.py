@@ -3,13 +3,18 @@
 What is gathered from the corpus: the count of every word over all training documents (distributed;
 stays a table), and the weights. The words whose counts reach a power of two that at most
 ``head_words`` words reach are the head; they go to the workers, all others are joined. The commonest
-of the head form the network's vocabulary, every other word is the symbol "rare" times the word's share
-of the rare mass, so scores are probabilities over all known words and one unknown.
+of the head are symbols of the network of their own. The rest of the head is cut into bands by powers of two of the
+count, one symbol each, and all words outside the head, the unknown one included, are the last band: the network predicts the
+band, and in it a word has its share of the band's mass. So scores are probabilities over all known words and one unknown.
 
-Training: every round goes over every window of every training document. Each task
-runs truncated backpropagation through time in numpy on its own documents from common weights, the state
-carried from window to window from the start of the document; weights are averaged by tokens, level by level, so no
-task or driver holds more than ``FAN_IN`` sets of weights. The start is the unigram model exactly.
+Texts are cut into words twice: to count, and to write the table of symbols that training and scoring read.
+
+Training: every training document is trained on once, whole, in one of ``rounds`` rounds (by a hash of its text). Each
+task runs truncated backpropagation through time in numpy on its own documents from common weights, the state
+carried from window to window from the start of the document, the moments of its updates kept until its last document; the
+weights are then averaged by tokens, level by level, so no task or driver holds more than ``FAN_IN`` sets of
+weights. Documents are gathered in groups by their tokens, so the size of Arrow batches changes nothing; how documents lie in
+partitions does. The start is the unigram model exactly.
 
 Scoring: whole documents, in windows with the state carried across, lanes sorted by length.
 
@@ -37,6 +42,7 @@ from bagview.llm.common import durable, rows_of, texts
 
 END = b""  # words are never empty, so this stands for the end of a document
 FAN_IN = 16
+GROUP_TOKENS, TASK_TOKENS = 2_000_000, 1_000_000
 LN10 = float(np.log(10.0))
 
 
@@ -47,198 +53,251 @@ def words_of(text: bytes) -> list[bytes]:
 
 @dataclass
 class Shape:
-    hidden: int = 32
-    classes: int = 48
+    hidden: int = 24
+    side: int = 48  # classes of words, and words in each
     window: int = 32
+    lanes: int = 256
 
 
 class Network:
-    """GRU whose inputs are rows of a gate table, with P(class | h) P(word | class, h) on top."""
+    """GRU whose inputs are columns of a gate table, with P(class | h) P(word | class, h) on top.
+
+    Symbols below ``side`` squared are words, ``side`` to a class; each symbol after them is a band of rarer words and a
+    class of its own. Arrays hold features by lanes, so that every operation runs along many lanes.
+    """
 
     NAMES = ("gates", "recur", "class_w", "class_b", "word_w", "word_b")
 
     def __init__(self, shape: Shape, weights: dict[str, np.ndarray]) -> None:
         self.shape, self.w = shape, weights
+        self.moments: dict[str, tuple[np.ndarray, np.ndarray]] = {}
+        self.updates = 0
 
     @classmethod
     def start(cls, shape: Shape, mass: np.ndarray, seed: int = 11) -> Network:
-        """Weights that give the unigram model of ``mass`` (one entry per symbol)."""
-        rnd, (h, c) = np.random.default_rng(seed), (shape.hidden, shape.classes)
-        full = np.zeros(c * c)
-        full[: len(mass)] = mass
-        by_class = full.reshape(c, c)
+        """Weights that give the unigram model of ``mass``: the words, then the bands."""
+        rnd, (h, c) = np.random.default_rng(seed), (shape.hidden, shape.side)
+        by_class, bands = mass[: c * c].reshape(c, c), mass[c * c :]
         with np.errstate(divide="ignore"):
             log = lambda x: np.maximum(np.log(x), -30.0)
-            class_b = log(by_class.sum(1) / full.sum())
+            class_b = log(np.concatenate([by_class.sum(1), bands]) / mass.sum())
             word_b = log(by_class / np.maximum(by_class.sum(1, keepdims=True), 1e-300))
         normal = lambda *s: rnd.normal(0, 1, s)
-        w = {"gates": normal(c * c, 3 * h) * 0.1, "recur": normal(h, 3 * h) / np.sqrt(h), "class_w": normal(h, c) * 0.01, "class_b": class_b, "word_w": normal(c, h, c) * 0.01, "word_b": word_b}
-        w["gates"][:, :h] += 1.0  # keep the state at first
+        w = {"gates": normal(3 * h, len(mass)) * 0.1, "recur": normal(3 * h, h) / np.sqrt(h), "class_w": normal(c + len(bands), h) * 0.01, "class_b": class_b[:, None], "word_w": normal(c, c, h) * 0.01, "word_b": word_b[:, :, None]}
+        w["gates"][:h] += 1.0  # keep the state at first
         return cls(shape, {k: v.astype(np.float32) for k, v in w.items()})
 
-    def step(self, x: np.ndarray, state: np.ndarray, keep: list | None = None) -> np.ndarray:
+    def classes_of(self, symbols: np.ndarray) -> np.ndarray:
+        c = self.shape.side
+        return np.where(symbols < c * c, symbols // c, symbols - (c * c - c)).astype(np.int16)
+
+    def step(self, x: np.ndarray, state: np.ndarray, keep: np.ndarray | None = None) -> np.ndarray:
+        """The next state; ``x``, the gates' columns of the input, becomes the gates. ``keep`` takes what the candidate got from the state."""
         h = self.shape.hidden
-        u = state @ self.w["recur"]
-        zr = np.tanh((x[:, : 2 * h] + u[:, : 2 * h]) * np.float32(0.5)) * np.float32(0.5) + np.float32(0.5)
-        z, r = zr[:, :h], zr[:, h:]
-        n = np.tanh(x[:, 2 * h :] + r * u[:, 2 * h :])
+        u = self.w["recur"] @ state
         if keep is not None:
-            keep.append((state, z, r, n, u[:, 2 * h :]))
-        return n + z * (state - n)
+            keep[...] = u[2 * h :]
+        zr, n = x[: 2 * h], x[2 * h :]
+        zr += u[: 2 * h]
+        zr *= np.float32(0.5)
+        np.tanh(zr, out=zr)
+        zr += 1
+        zr *= np.float32(0.5)
+        u = u[2 * h :]
+        u *= zr[h:]
+        n += u
+        np.tanh(n, out=n)
+        out = state - n
+        out *= zr[:h]
+        out += n
+        return out
 
     def log_probs(self, states: np.ndarray, targets: np.ndarray) -> np.ndarray:
-        """Natural log probability of each target from its state."""
-        c, out = self.shape.classes, np.empty(len(targets), np.float64)
-        for i in range(0, len(targets), 65_536):
-            part, t = states[i : i + 65_536], targets[i : i + 65_536]
-            k = t // c
+        """Natural log probability of each target from its state, a column of ``states``."""
+        c, out = self.shape.side, np.empty(len(targets), np.float64)
+        every = self.classes_of(targets)
+        for i in range(0, len(targets), 8_192):
+            k = every[i : i + 8_192]
             order = np.argsort(k, kind="stable")
-            part, t, k = part[order], t[order], k[order]
-            got = _log_softmax_at(part @ self.w["class_w"] + self.w["class_b"], k)
+            part, t, k = np.take(states, order + i, axis=1), targets[order + i], k[order]
+            got = _log_softmax_at(self.w["class_w"] @ part + self.w["class_b"], k)
             edge = np.searchsorted(k, np.arange(c + 1))
             for j in np.flatnonzero(np.diff(edge)):
                 s = slice(edge[j], edge[j + 1])
-                got[s] += _log_softmax_at(part[s] @ self.w["word_w"][j] + self.w["word_b"][j], t[s] - j * c)
+                got[s] += _log_softmax_at(self.w["word_w"][j] @ part[:, s] + self.w["word_b"][j], t[s] - j * c)
             out[i + order] = got
         return out
 
     def score(self, docs: list[np.ndarray], end: int) -> np.ndarray:
         """Log probability of each whole document (ids end with ``end``); state carried across windows."""
-        size = self.shape.window
+        out = np.empty(len(docs))
+        order = np.argsort([-len(d) for d in docs], kind="stable")
+        for i in range(0, len(docs), self.shape.lanes):
+            part = order[i : i + self.shape.lanes]
+            out[part] = self._score([docs[j] for j in part], end)
+        return out
+
+    def _score(self, docs: list[np.ndarray], end: int) -> np.ndarray:
+        """The longest first."""
+        size, h = self.shape.window, self.shape.hidden
         lengths = np.array([len(d) for d in docs])
-        order = np.argsort(-lengths, kind="stable")
-        flat, begin = np.concatenate([docs[i] for i in order]), np.concatenate([[0], np.cumsum(lengths[order])])[:-1]
-        lengths, total = lengths[order], np.zeros(len(docs))
-        state = np.zeros((len(docs), self.shape.hidden), np.float32)
-        previous = np.full(len(docs), end)
-        for at in range(0, int(lengths[0]) if len(docs) else 0, size):
-            states, targets, lanes = [], [], []
+        flat, begin = np.concatenate(docs).astype(np.int32), np.cumsum(lengths) - lengths
+        total, state = np.zeros(len(docs)), np.zeros((h, len(docs)), np.float32)
+        previous = np.full(len(docs), end, np.int32)
+        for at in range(0, int(lengths[0]), size):
+            held, targets, lanes = [], [], []
             for t in range(at, min(at + size, int(lengths[0]))):
                 n = int(np.searchsorted(-lengths, -t))  # documents longer than t
-                state = self.step(self.w["gates"][previous[:n]], state[:n])
-                now = flat[begin[:n] + t]
-                states.append(state)
-                targets.append(now)
+                state = self.step(np.take(self.w["gates"], previous[:n], axis=1), state[:, :n])
+                previous = flat[begin[:n] + t]
+                held.append(state)
+                targets.append(previous)
                 lanes.append(np.arange(n))
-                previous = now
-            got = self.log_probs(np.concatenate(states), np.concatenate(targets))
+            got = self.log_probs(np.concatenate(held, axis=1), np.concatenate(targets))
             total += np.bincount(np.concatenate(lanes), got, minlength=len(docs))
-        out = np.empty(len(docs))
-        out[order] = total
-        return out
+        return total
 
-    def train(self, stretches: list[np.ndarray], end: int, lanes: int = 64, rate: float = 0.01) -> int:
-        """Truncated backpropagation over stretches, dealt to ``lanes`` of about equal length; number of tokens seen.
+    def train(self, docs: list[np.ndarray], end: int, rate: float = 0.01) -> int:
+        """Truncated backpropagation over whole documents, dealt to lanes of about equal length; number of tokens seen.
 
-        The state is carried from window to window and starts anew with each stretch.
+        The state is carried from window to window and starts anew with each document. Moments of the updates stay with the network, from call to call.
         """
-        moments = {k: (np.zeros_like(v), np.zeros_like(v)) for k, v in self.w.items()}
-        updates, seen, size = 0, 0, self.shape.window
-        rows = _dealt(stretches, lanes)
-        texts_ = [np.concatenate([stretches[i] for i in row]) for row in rows]
-        starts = [np.cumsum([0, *(len(stretches[i]) for i in row[:-1])]) for row in rows]
-        state, previous = np.zeros((len(rows), self.shape.hidden), np.float32), np.full(len(rows), end)
-        for at in range(0, len(texts_[0]) if rows else 0, size):
-            n = sum(len(x) > at for x in texts_)
-            steps = min(size, len(texts_[0]) - at)
-            block, fresh = np.full((n, steps), -1), np.zeros((n, steps), bool)
-            for i in range(n):
-                part = texts_[i][at : at + steps]
-                block[i, : len(part)] = part
-                a, b = np.searchsorted(starts[i], (at, at + steps))
-                fresh[i, starts[i][a:b] - at] = True
-            grads, state = self._window(block, previous[:n], state[:n], fresh, end)
-            previous = np.where(block[:, -1] >= 0, block[:, -1], end)
-            updates, count = updates + 1, int((block >= 0).sum())
-            seen += count
-            for k, g in grads.items():
-                m, v = moments[k]
-                g *= 0.1 / count
-                m *= 0.9
-                m += g
-                g *= g
-                v *= 0.99
-                v += g  # a tenth of a gradient, squared: a hundredth of its square
-                np.multiply(v, 1 / (1 - 0.99**updates), out=g)
-                np.sqrt(g, out=g)
-                g += 1e-6
-                np.divide(m, g, out=g)
-                g *= rate / (1 - 0.9**updates)
-                self.w[k] -= g
+        if not docs:
+            return 0
+        seen, size = 0, self.shape.window
+        rows = _dealt(docs, self.shape.lanes)
+        flat = np.concatenate([docs[i] for row in rows for i in row]).astype(np.int32)
+        starts = np.zeros(len(flat), bool)
+        starts[np.cumsum([0, *(len(docs[i]) for row in rows for i in row)])[:-1]] = True
+        lengths = np.array([sum(len(docs[i]) for i in row) for row in rows])
+        begin, longest = np.cumsum(lengths) - lengths, int(lengths[0])
+        state, previous = np.zeros((self.shape.hidden, len(rows)), np.float32), np.full(len(rows), end, np.int32)
+        grads: dict[str, np.ndarray] = {}
+        held = 0
+        for at in range(0, longest, size):
+            n = int(np.searchsorted(-lengths, -at))  # lanes longer than this
+            place = np.arange(at, min(at + size, longest))[:, None]
+            valid = place < lengths[:n]
+            index = np.where(valid, begin[:n] + place, 0)
+            block = flat[index]
+            made, state = self._window(block, valid, starts[index] & valid, previous[:n], state[:, :n], end)
+            previous = block[-1]
+            held += int(valid.sum())
+            if grads:
+                for k, g in made.items():
+                    grads[k] += g
+            else:
+                grads = made
+            if held >= self.shape.lanes * size // 4 or at + size >= longest:  # few lanes: several windows make an update
+                self._update(grads, held, rate)
+                seen, held, grads = seen + held, 0, {}
         return seen
 
-    def _window(self, block: np.ndarray, previous: np.ndarray, state: np.ndarray, fresh: np.ndarray | None = None, end: int = 0) -> tuple[dict, np.ndarray]:
-        """Summed gradients over one window, nothing beyond it; and the state after it. A text starts after ``end`` where ``fresh``."""
-        h, c, w = self.shape.hidden, self.shape.classes, self.w
-        n, steps = block.shape
-        inputs = np.concatenate([previous[:, None], np.maximum(block[:, :-1], 0)], axis=1)
-        if fresh is None:
-            fresh = np.zeros(block.shape, bool)
+    def _update(self, grads: dict[str, np.ndarray], count: int, rate: float) -> None:
+        self.updates += 1
+        for k, g in grads.items():
+            m, v = self.moments.setdefault(k, (np.zeros_like(g), np.zeros_like(g)))
+            g *= 0.1 / count
+            m *= 0.9
+            m += g
+            g *= g
+            v *= 0.99
+            v += g  # a tenth of a gradient, squared: a hundredth of its square
+            np.multiply(v, 1 / (1 - 0.99**self.updates), out=g)
+            np.sqrt(g, out=g)
+            g += 1e-6
+            np.divide(m, g, out=g)
+            g *= rate / (1 - 0.9**self.updates)
+            self.w[k] -= g
+
+    def _window(self, block: np.ndarray, valid: np.ndarray, fresh: np.ndarray, previous: np.ndarray, state: np.ndarray, end: int) -> tuple[dict, np.ndarray]:
+        """Summed gradients over one window (steps, lanes), nothing beyond it; and the state after it. A text starts after ``end`` where ``fresh``."""
+        h, w = self.shape.hidden, self.w
+        steps, n = block.shape
+        inputs = np.concatenate([previous[None, :], block[:-1]])
         inputs[fresh] = end
-        anew = [np.flatnonzero(x) for x in fresh.T]
-        kept: list = []
-        states = np.empty((steps, n, h), np.float32)
+        inputs = inputs.ravel()
+        anew = [np.flatnonzero(x) for x in fresh]
+        gates = np.take(w["gates"], inputs, axis=1).reshape(3 * h, steps, n)
+        before, states, from_state = (np.empty((h, steps, n), np.float32) for _ in range(3))
         for t in range(steps):
             if len(anew[t]):
                 state = state.copy()
-                state[anew[t]] = 0
-            state = self.step(w["gates"][inputs[:, t]], state, kept)
-            states[t] = state
-        valid = block.T >= 0
-        targets, flat = block.T[valid], states[valid]
-        d_flat, grads = self._output_gradients(flat, targets)
-        d_states = np.zeros_like(states)
-        d_states[valid] = d_flat
-        d_gates = np.empty((steps, n, 3 * h), np.float32)
-        d_recur, carry = np.zeros_like(w["recur"]), np.zeros((n, h), np.float32)
+                state[:, anew[t]] = 0
+            before[:, t] = state
+            state = self.step(gates[:, t], state, from_state[:, t])
+            states[:, t] = state
+        counted = np.flatnonzero(valid)
+        d_flat, grads = self._output_gradients(states.reshape(h, -1), counted, block.ravel()[counted])
+        d_states = d_flat.reshape(h, steps, n)
+        z, r, cand = gates[:h], gates[h : 2 * h], gates[2 * h :]
+        # what a unit of the state's gradient gives: to the update gate, the reset gate, the candidate
+        unit = np.empty((3 * h, steps, n), np.float32)
+        to_z, to_r, to_n = unit[:h], unit[h : 2 * h], unit[2 * h :]
+        keep = 1 - z
+        np.subtract(before, cand, out=to_z)
+        to_z *= z
+        to_z *= keep
+        np.multiply(cand, cand, out=to_n)
+        np.subtract(1, to_n, out=to_n)
+        to_n *= keep
+        from_state *= r
+        np.subtract(1, r, out=keep)
+        from_state *= keep
+        np.multiply(to_n, from_state, out=to_r)
+        carry, back = np.zeros((h, n), np.float32), np.ascontiguousarray(w["recur"].T)
+        by_gate = unit.reshape(3, h, steps, n)
+        last, gated = np.empty((3 * h, n), np.float32), np.empty((3 * h, steps, n), np.float32)
         for t in range(steps - 1, -1, -1):
-            before, z, r, cand, u_n = kept[t]
-            d = d_states[t] + carry
-            d_cand = d * (1 - z) * (1 - cand * cand)
-            g = d_gates[t]
-            g[:, :h] = d * (before - cand) * z * (1 - z)
-            g[:, h : 2 * h] = d_cand * u_n * r * (1 - r)
-            g[:, 2 * h :] = d_cand
-            d_u = g.copy()
-            d_u[:, 2 * h :] *= r
-            d_recur += before.T @ d_u
-            carry = d * z + d_u @ w["recur"].T
-            carry[anew[t]] = 0
-        table = np.zeros_like(w["gates"])
-        ids = inputs.T.ravel()
+            d = d_states[:, t]
+            d += carry
+            by_gate[:, :, t] *= d
+            last[...] = unit[:, t]
+            last[2 * h :] *= r[:, t]
+            gated[:, t] = last
+            carry = back @ last
+            d *= z[:, t]
+            carry += d
+            if len(anew[t]):
+                carry[:, anew[t]] = 0
+        grads["recur"] = gated.reshape(3 * h, -1) @ before.reshape(h, -1).T
+        ids = inputs.astype(np.int16 if w["gates"].shape[1] < 32_768 else np.int32)
         order = np.argsort(ids, kind="stable")
         ids = ids[order]
         first = np.flatnonzero(np.concatenate([[True], ids[1:] != ids[:-1]]))
-        table[ids[first]] = np.add.reduceat(d_gates.reshape(-1, 3 * h)[order], first, axis=0)
-        return {**grads, "gates": table, "recur": d_recur}, state
+        table = np.zeros_like(w["gates"])
+        table[:, ids[first]] = np.add.reduceat(np.take(unit.reshape(3 * h, -1), order, axis=1), first, axis=1)
+        return {**grads, "gates": table}, state
 
-    def _output_gradients(self, x: np.ndarray, targets: np.ndarray) -> tuple[np.ndarray, dict]:
-        c, w = self.shape.classes, self.w
-        k = targets // c
+    def _output_gradients(self, states: np.ndarray, counted: np.ndarray, targets: np.ndarray) -> tuple[np.ndarray, dict]:
+        """Gradient of every column of ``states`` (zero where nothing is predicted), and of the output weights."""
+        c, w = self.shape.side, self.w
+        k = self.classes_of(targets)
         order = np.argsort(k, kind="stable")
-        x, k, word = x[order], k[order], targets[order] % c
-        p = _softmax(x @ w["class_w"] + w["class_b"])
-        p[np.arange(len(k)), k] -= 1
-        grads = {"class_w": x.T @ p, "class_b": p.sum(0), "word_w": np.zeros_like(w["word_w"]), "word_b": np.zeros_like(w["word_b"])}
-        d = p @ w["class_w"].T
+        place, k, word = counted[order], k[order], targets[order] % c
+        x = np.take(states, place, axis=1)
+        p = _softmax(w["class_w"] @ x + w["class_b"])
+        p[k, np.arange(len(k))] -= 1
+        grads = {"class_w": p @ x.T, "class_b": p.sum(1, keepdims=True), "word_w": np.zeros_like(w["word_w"]), "word_b": np.zeros_like(w["word_b"])}
+        d = np.ascontiguousarray(w["class_w"].T) @ p
         edge = np.searchsorted(k, np.arange(c + 1))
         for j in np.flatnonzero(np.diff(edge)):
             s = slice(edge[j], edge[j + 1])
-            q = _softmax(x[s] @ w["word_w"][j] + w["word_b"][j])
-            q[np.arange(len(q)), word[s]] -= 1
-            grads["word_w"][j], grads["word_b"][j] = x[s].T @ q, q.sum(0)
-            d[s] += q @ w["word_w"][j].T
-        out = np.empty_like(d)
-        out[order] = d
+            q = _softmax(w["word_w"][j] @ x[:, s] + w["word_b"][j])
+            q[word[s], np.arange(q.shape[1])] -= 1
+            grads["word_w"][j], grads["word_b"][j] = q @ x[:, s].T, q.sum(1, keepdims=True)
+            d[:, s] += w["word_w"][j].T @ q
+        out = np.zeros_like(states)
+        out[:, place] = d
         return out, grads
 
     def pack(self) -> bytes:
         return b"".join(np.ascontiguousarray(self.w[k], np.float32).tobytes() for k in self.NAMES)
 
     @classmethod
-    def unpack(cls, shape: Shape, data: np.ndarray) -> Network:
-        h, c, at, w = shape.hidden, shape.classes, 0, {}
-        for k, s in zip(cls.NAMES, ((c * c, 3 * h), (h, 3 * h), (h, c), (c,), (c, h, c), (c, c)), strict=True):
+    def unpack(cls, shape: Shape, data: np.ndarray, bands: int) -> Network:
+        h, c, at, w = shape.hidden, shape.side, 0, {}
+        for k, s in zip(cls.NAMES, ((3 * h, c * c + bands), (3 * h, h), (c + bands, h), (c + bands, 1), (c, c, h), (c, c, 1)), strict=True):
             n = int(np.prod(s))
             w[k] = data[at : at + n].reshape(s).astype(np.float32)
             at += n
@@ -260,19 +319,19 @@ def _dealt(stretches: list[np.ndarray], lanes: int) -> list[list[int]]:
 
 
 def _exp_and_sums(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """exp of the rows in place and their sums. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
+    """exp in place and the sums of the columns. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
     np.exp(np.minimum(x, np.float32(80), out=x), out=x)
-    return x, x @ np.ones(x.shape[1], x.dtype)
+    return x, x.sum(0)
 
 
 def _softmax(x: np.ndarray) -> np.ndarray:
     x, total = _exp_and_sums(x)
-    x *= (1 / total)[:, None]
+    x *= 1 / total
     return x
 
 
 def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
-    got = np.minimum(x[np.arange(len(at)), at], np.float32(80)).astype(np.float64)
+    got = np.minimum(x[at, np.arange(len(at))], np.float32(80)).astype(np.float64)
     return got - np.log(_exp_and_sums(x)[1].astype(np.float64))
 
 
@@ -296,36 +355,39 @@ def word_counts(train: DataFrame, most: int = 200_000) -> DataFrame:
     return train.select(F.col("text").cast("binary").alias("text")).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
 
-@dataclass
 class Lexicon:
-    """What workers know of the counts: the head, commonest words first."""
+    """What workers know of the counts: the head, commonest words first, and the band of each word that is no symbol of its own."""
+
+    def __init__(self, words: list[bytes], counts: np.ndarray, n: int, v: int, own: int) -> None:
+        self.words, self.counts, self.n, self.v, self.own = words, counts, n, v, own
+        level = np.floor(np.log2(np.maximum(counts[own:], 1))).astype(np.int64)
+        band = level[0] - level if len(level) else level
+        self.symbols = np.concatenate([np.arange(min(own, len(words))), own + band])
+        bands = int(band[-1]) + 2 if len(band) else 1
+        self.mass = np.zeros(own + bands)
+        np.add.at(self.mass, self.symbols, counts + 0.1)
+        self.mass[-1] += n - counts.sum() + 0.1 * (v - len(words) + 1)
+        self.index: dict[bytes, int] = {}
 
-    words: list[bytes]
-    counts: np.ndarray
-    n: int
-    v: int
-    symbols: int  # the first of the head that are symbols of the network; the symbol after them is "rare"
+    @property
+    def bands(self) -> int:
+        return len(self.mass) - self.own
 
-    def __post_init__(self) -> None:
-        self.index: dict[bytes, int] = {}
+    @property
+    def outside(self) -> int:
+        """The symbol of words that are not in the head."""
+        return len(self.mass) - 1
 
     def lookup(self) -> dict[bytes, int]:
         if not self.index:
             self.index = {w: i for i, w in enumerate(self.words)}
         return self.index
 
-    @property
-    def rare_mass(self) -> float:
-        return float(self.n - self.counts[: self.symbols].sum() + 0.1 * (self.v - self.symbols + 1))
-
-    def mass(self) -> np.ndarray:
-        return np.concatenate([self.counts[: self.symbols] + 0.1, [self.rare_mass]])
-
     @property
     def end(self) -> int:
         """The symbol of the end, which is also what stands before a document."""
-        at = self.lookup().get(END, self.symbols)
-        return min(at, self.symbols)
+        at = self.lookup().get(END)
+        return self.outside if at is None else int(self.symbols[at])
 
     def ids(self, words: list[bytes]) -> np.ndarray:
         """Place of each word and of the end in the head, -1 where it is not there."""
@@ -334,7 +396,7 @@ class Lexicon:
         return np.array(got, np.int64)
 
     def symbols_of(self, ids: np.ndarray) -> np.ndarray:
-        return np.where((ids >= 0) & (ids < self.symbols), ids, self.symbols)
+        return np.append(self.symbols, self.outside)[ids]
 
 
 def lexicon(counts: DataFrame, shape: Shape, head_words: int) -> Lexicon:
@@ -348,37 +410,76 @@ def lexicon(counts: DataFrame, shape: Shape, head_words: int) -> Lexicon:
         least, held = p, held + levels[p][0]
     head = counts.where(power >= least).toPandas() if held else None  # at most `head_words` rows
     pairs = sorted(zip((bytes(w) for w in head["word"]), head["n"], strict=True), key=lambda x: (-x[1], x[0])) if held else []
-    return Lexicon([w for w, _ in pairs], np.array([c for _, c in pairs], np.int64), int(n), int(v), min(len(pairs), shape.classes**2 - 1))
+    return Lexicon([w for w, _ in pairs], np.array([c for _, c in pairs], np.int64), int(n), int(v), shape.side**2)
+
+
+CODED = "row_id long, doc_id long, held_out boolean, round int, n_tokens long, n_outside long, head_known long, head_log double, band_log double, symbols binary, words array<binary>, times array<long>"
+
+
+def code_documents(docs: DataFrame, lex: Lexicon, rounds: int) -> DataFrame:
+    """Per row its symbols, what the head gives, and the words outside the head with their numbers."""
+    known = docs.sparkSession.sparkContext.broadcast(lex)
+    kind = _kind(lex)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lexicon_ = known.value
+        log_c = np.log10(lexicon_.counts + 0.1)
+        with np.errstate(divide="ignore"):
+            log_mass = np.log10(lexicon_.mass)
+        own = np.arange(len(lexicon_.words)) < lexicon_.own
+        in_band = np.where(own, 0.0, log_c - log_mass[lexicon_.symbols])
+        row = TaskContext.get().partitionId() << 40
+        for whole in batches:
+            for batch in rows_of(whole, 16 << 20):
+                out: list[list] = [[] for _ in range(12)]
+                for doc_id, held, value in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+                    text = value.as_py()
+                    words = words_of(text)
+                    ids = lexicon_.ids(words)
+                    there = ids[ids >= 0]
+                    outside = Counter([words[i] if i < len(words) else END for i in np.flatnonzero(ids < 0).tolist()])
+                    values = (row, doc_id, held, zlib.crc32(text) % rounds, len(ids), len(ids) - len(there), len(there), float(log_c[there].sum()), float(in_band[there].sum()), lexicon_.symbols_of(ids).astype(kind).tobytes(), list(outside), list(outside.values()))
+                    row += 1
+                    for column, x in zip(out, values, strict=True):
+                        column.append(x)
+                kinds = (pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.binary()), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], names=[x.split()[0] for x in CODED.split(", ")])
+
+    return docs.select("doc_id", "held_out", F.col("text").cast("binary").alias("text")).mapInArrow(run, CODED)
 
-def _stretch(lex: Lexicon, text: bytes, share: int, part: int, window: int) -> np.ndarray:
-    """Symbols of the document; if ``share`` is above 1, of that part of it in whole windows, at a place set by its text and ``part``."""
-    words = words_of(text)
-    whole = len(words) + 1
-    n = min(whole, -(-whole // (share * window)) * window)
-    begin = (zlib.crc32(text) + part * n) % (whole - n + 1)
-    ids = lex.ids(words[begin : begin + n])  # ends with the end of the document
-    return lex.symbols_of(ids if begin + n == whole else ids[:-1])
 
+def _kind(lex: Lexicon) -> np.dtype:
+    return np.dtype("<i2" if len(lex.mass) < 32_768 else "<i4")
 
-def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int) -> Network:
-    """Weights after ``rounds`` passes, each over every training document, or one ``share``-th of each."""
-    spark = docs.sparkSession
-    network = Network.start(shape, lex.mass())
+
+def _groups(batches: Iterator[pa.RecordBatch], kind: np.dtype, most: int) -> Iterator[list[np.ndarray]]:
+    """The documents of a task in order, in groups of about ``most`` tokens, however they come in batches."""
+    group, held = [], 0
+    for batch in batches:
+        for value in batch.column(0):
+            group.append(np.frombuffer(value.as_buffer(), kind))
+            held += len(group[-1])
+            if held >= most:
+                yield group
+                group, held = [], 0
+    if group:
+        yield group
+
+
+def train(coded: DataFrame, lex: Lexicon, shape: Shape, rounds: int) -> Network:
+    """Weights after every training row of ``coded`` was trained on once."""
+    spark = coded.sparkSession
+    network = Network.start(shape, lex.mass)
     if not lex.n:
         return network
-    known = spark.sparkContext.broadcast(lex)
-    source = docs.select(F.col("text").cast("binary").alias("text"))
+    kind, bands, end = _kind(lex), lex.bands, lex.end
+    tasks = -(-lex.n // TASK_TOKENS)
     for part in range(rounds):
         start, rate = spark.sparkContext.broadcast(network.pack()), 0.01 / (1 + part)
 
-        def run(batches: Iterator[pa.RecordBatch], start=start, rate=rate, part=part) -> Iterator[pa.RecordBatch]:
-            own, lexicon_ = Network.unpack(shape, np.frombuffer(start.value, np.float32)), known.value
-            tokens = 0
-            for whole in batches:
-                for batch in rows_of(whole, 32 << 20):
-                    stretches = [_stretch(lexicon_, x, share, part, shape.window) for x in (v.as_py() for v in batch.column(0))]
-                    tokens += own.train(stretches, lexicon_.end, rate=rate)
+        def run(batches: Iterator[pa.RecordBatch], start=start, rate=rate) -> Iterator[pa.RecordBatch]:
+            own = Network.unpack(shape, np.frombuffer(start.value, np.float32), bands)
+            tokens = sum(own.train(group, end, rate) for group in _groups(batches, kind, GROUP_TOKENS))
             if tokens:
                 data = np.frombuffer(own.pack(), np.float32) * np.float32(tokens)
                 yield pa.RecordBatch.from_arrays([pa.array([tokens], pa.int64()), pa.array([data.tobytes()], pa.binary())], names=["tokens", "data"])
@@ -392,6 +493,7 @@ def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int)
             if tokens:
                 yield pa.RecordBatch.from_arrays([pa.array([tokens], pa.int64()), pa.array([total.astype(np.float32).tobytes()], pa.binary())], names=["tokens", "data"])
 
+        source = coded.where(~F.col("held_out") & (F.col("round") == part)).select("symbols").coalesce(tasks)  # a task with few tokens would hardly learn
         made = source.mapInArrow(run, "tokens long, data binary")
         left = source.rdd.getNumPartitions()
         while left > FAN_IN:
@@ -399,61 +501,44 @@ def train(docs: DataFrame, lex: Lexicon, shape: Shape, rounds: int, share: int)
             made = made.repartition(left).mapInArrow(add, "tokens long, data binary")
         got = [(r["tokens"], np.frombuffer(bytes(r["data"]), np.float32)) for r in made.collect()]  # at most FAN_IN rows
         if got:
-            network = Network.unpack(shape, (sum(x.astype(np.float64) for _, x in got) / sum(n for n, _ in got)).astype(np.float32))
+            network = Network.unpack(shape, (sum(x.astype(np.float64) for _, x in got) / sum(n for n, _ in got)).astype(np.float32), bands)
     return network
 
 
-def score_heads(docs: DataFrame, lex: Lexicon, network: Network, held_out_col: str = "held_out") -> DataFrame:
-    """Per row what the network and the head give, and the words outside the head with their numbers."""
-    spark, shape = docs.sparkSession, network.shape
-    known, weights = spark.sparkContext.broadcast(lex), spark.sparkContext.broadcast(network.pack())
-    schema = "row_id long, doc_id long, held_out boolean, n_tokens long, n_rare long, head_known long, head_log double, head_rare_log double, network_log double, words array<binary>, times array<long>"
+def network_scores(coded: DataFrame, lex: Lexicon, network: Network) -> DataFrame:
+    """The rows of ``coded`` with ``network_log``, the log10 probability of their symbols, for the symbols."""
+    shape, kind, bands, end = network.shape, _kind(lex), lex.bands, lex.end
+    weights = coded.sparkSession.sparkContext.broadcast(network.pack())
+    kept = [c for c in coded.columns if c not in ("symbols", "words", "times", "round")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, lexicon_ = Network.unpack(shape, np.frombuffer(weights.value, np.float32)), known.value
-        log_c = np.log10(lexicon_.counts + 0.1)
-        row = TaskContext.get().partitionId() << 40
-        for whole in batches:
-            for batch in rows_of(whole, 32 << 20):
-                out: list[list] = [[] for _ in range(11)]
-                docs_ = []
-                for doc_id, held, value in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
-                    words = words_of(value.as_py())
-                    ids = lexicon_.ids(words)
-                    symbols = lexicon_.symbols_of(ids)
-                    docs_.append(symbols.astype(np.int16 if shape.classes < 180 else np.int32))
-                    logs, rare = log_c[ids[ids >= 0]], ids >= lexicon_.symbols
-                    outside = Counter([words[i] if i < len(words) else END for i in np.flatnonzero(ids < 0).tolist()])
-                    values = (row, doc_id, held, len(ids), int((symbols == lexicon_.symbols).sum()), len(logs), float(logs.sum()), float(log_c[ids[rare]].sum()), 0.0, list(outside), list(outside.values()))
-                    row += 1
-                    for column, x in zip(out, values, strict=True):
-                        column.append(x)
-                out[8] = (own.score(docs_, lexicon_.end) / LN10).tolist()
-                kinds = (pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64(), pa.list_(pa.binary()), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], names=[x.split()[0] for x in schema.split(", ")])
+        own = Network.unpack(shape, np.frombuffer(weights.value, np.float32), bands)
+        for batch in batches:
+            got = own.score([np.frombuffer(x.as_buffer(), kind) for x in batch.column(len(kept))], end) / LN10
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(got, pa.float64())], names=[*kept, "network_log"])
 
-    return docs.select("doc_id", held_out_col, F.col("text").cast("binary").alias("text")).mapInArrow(run, schema)
+    schema = ", ".join(x for x in CODED.split(", ") if x.split()[0] in kept)
+    return coded.select(*kept, "symbols").mapInArrow(run, f"{schema}, network_log double")
 
 
-def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2, share: int = 1) -> DataFrame:
+def score_documents(docs: DataFrame, shape: Shape | None = None, head_words: int = 200_000, rounds: int = 2) -> DataFrame:
     """Counts, unigram base and network score of every row; learns from rows whose crc32(id) mod 10 is not 0."""
     shape = shape or Shape()
     rows = texts(docs).withColumn("held_out", F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 10 == 0, F.lit(False)))
-    learn = rows.where(~F.col("held_out"))
-    counts = durable(word_counts(learn), "words")
+    counts = durable(word_counts(rows.where(~F.col("held_out"))), "words")
     lex = lexicon(counts, shape, head_words)
-    heads = durable(score_heads(rows, lex, train(learn, lex, shape, rounds, share)), "heads")
-    outside = heads.select("row_id", F.explode(F.arrays_zip("words", "times")).alias("x")).select("row_id", F.col("x.words").alias("word"), F.col("x.times").alias("times"))
+    coded = durable(code_documents(rows, lex, rounds), "coded")
+    scored = network_scores(coded, lex, train(coded, lex, shape, rounds))
+    outside = coded.select("row_id", F.explode(F.arrays_zip("words", "times")).alias("x")).select("row_id", F.col("x.words").alias("word"), F.col("x.times").alias("times"))
     log_c = F.log10(F.coalesce("n", F.lit(0)) + 0.1)
     # outside the head no word is common, so this join has no hot key
     tails = outside.join(counts, "word", "left").groupBy("row_id").agg(F.sum(F.col("times") * log_c).alias("tail_log"), F.sum(F.when(F.col("n").isNotNull(), F.col("times")).otherwise(0)).alias("tail_known"))
     tail_log, tail_known = F.coalesce("tail_log", F.lit(0.0)), F.coalesce("tail_known", F.lit(0))
-    whole = float(np.log10(lex.n + 0.1 * (lex.v + 1)))
-    rare = float(np.log10(lex.rare_mass))
-    return heads.drop("words", "times").join(tails, "row_id", "left").select(
+    whole, beyond = float(np.log10(lex.n + 0.1 * (lex.v + 1))), float(np.log10(lex.mass[-1]))
+    return scored.join(tails, "row_id", "left").select(
         "doc_id", "held_out", "n_tokens", (F.col("head_known") + tail_known).alias("n_known"), F.lit(lex.n).cast("long").alias("train_tokens"),
         (F.col("head_log") + tail_log - F.col("n_tokens") * whole).alias("base_score"),
-        (F.col("network_log") + F.col("head_rare_log") + tail_log - F.col("n_rare") * rare).alias("score"),
+        (F.col("network_log") + F.col("band_log") + tail_log - F.col("n_outside") * beyond).alias("score"),
     )
 
 
