@@ -1,8 +1,8 @@
 """Tokenization automaton for byte-pair encoding.
 
 A BPE vocabulary with merges in rank order determines which token may follow which: the
-language of correct token sequences is regular. The automaton is compiled merge by merge.
-Its states are the start and "after token t"; an arc (p, t) is present when t may follow p.
+language of correct token sequences is regular. Its automaton is compiled merge by merge.
+The states are the start and "after token t"; an arc (p, t) is present when t may follow p.
 The gadget for the merge of u and v into w adds a state and arcs:
 
 * after w everything may follow that may follow v at that moment (row of w = row of v),
@@ -10,13 +10,15 @@ The gadget for the merge of u and v into w adds a state and arcs:
 * the arc (u, v) goes away, as the two would have been merged.
 
 Rows and columns are shared, not copied: a state keeps the row and the column it was cloned
-from and its rank, so the compiled automaton has one entry per token and per merge (a dense table
-would have 50k x 50k arcs). An arc is looked up by following the two chains of clones back to the
-bytes and is memoised in a transition table.
+from and its rank, so there is one entry per token and per merge (a dense table would have
+50k x 50k arcs). An arc is looked up by following the two chains of clones back to the bytes.
 
-For a word exactly one accepted path spells it. ``spell`` finds it from the left by longest
-arc first; a place from which no path leaves is marked once and never entered again, so a word of
-n bytes costs O(n) steps. ``decode`` emits the labels of the arcs.
+For texts the arcs are spelled out byte by byte and the result is made deterministic by the subset construction:
+a byte state is the set of (state, place in the tree of labels) that the bytes read so far can be at. As every
+string of bytes has exactly one correct token sequence, exactly one arc ends after each byte; the byte state keeps its
+token. ``spell`` reads a word by one table look-up for each byte and writes the tokens back from the last byte: no search, no
+way back, O(n). Entries of the table are made when they are first used; a full table is emptied. ``decode`` emits
+the labels of the arcs.
 
 Defined cases: null text is empty (no ids, empty decoded text); repeated rows are repeated;
 special strings inside texts become their single id, as the library does by default; an empty table
@@ -50,38 +52,46 @@ def printable_bytes() -> dict[str, int]:
 
 
 class Automaton:
-    def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], special: dict[str, int] | None = None) -> None:
+    def __init__(self, vocabulary: dict[str, int], merges: list[tuple[str, str]], special: dict[str, int] | None = None, most_states: int = 200_000) -> None:
         as_byte = printable_bytes()
         to_bytes = lambda s: bytes(as_byte[c] for c in s)
         self.special = dict(special or {})
         self.labels: dict[int, bytes] = {i: to_bytes(s) for s, i in vocabulary.items() if s not in self.special}
-        self.ids = {label: i for i, label in self.labels.items()}
-        self.longest = max(map(len, self.ids), default=1)
         self.row_of: dict[int, int] = {}
         self.column_of: dict[int, int] = {}
         self.born: dict[int, int] = {i: -1 for i, label in self.labels.items() if len(label) == 1}
         self.cut: dict[tuple[int, int], int] = {}
         for rank, (u, v) in enumerate(merges):
             self.add_gadget(rank, vocabulary[u], vocabulary[v], vocabulary[u + v])
-        self.arcs: dict[tuple[int, int], bool] = {}
-        self.shorter: dict[int, int | None] = {}
+        self._grow_tree()
+        self.most_states = most_states
+        self._clear()
 
     def add_gadget(self, rank: int, u: int, v: int, w: int) -> None:
         self.cut.setdefault((u, v), rank)
         if w not in self.born:
             self.row_of[w], self.column_of[w], self.born[w] = v, u, rank
 
+    def _grow_tree(self) -> None:
+        """The labels of all arcs as one tree: ``child`` by node and byte, ``token`` that ends at a node, whether a node goes on."""
+        self.child: dict[int, int] = {}
+        self.token, self.inner = [-1], [True]
+        for i, label in self.labels.items():
+            if i not in self.born:
+                continue
+            node = 0
+            for byte in label:
+                self.inner[node] = True
+                key = node << 8 | byte
+                if key not in self.child:
+                    self.child[key] = len(self.token)
+                    self.token.append(-1)
+                    self.inner.append(False)
+                node = self.child[key]
+            self.token[node] = i
+
     def follows(self, p: int, t: int) -> bool:
-        """Whether the arc for ``t`` leaves the state after ``p``."""
-        known = self.arcs.get((p, t))
-        if known is None:
-            if len(self.arcs) > 2_000_000:
-                self.arcs.clear()
-            known = self.arcs[p, t] = self._resolve(p, t)
-        return known
-
-    def _resolve(self, p: int, t: int) -> bool:
-        """Time runs in half steps: a cloned row predates the cut of its merge, a cloned column follows it."""
+        """Whether the arc for ``t`` leaves the state after ``p``. Time runs in half steps: a cloned row predates the cut of its merge, a cloned column follows it."""
         now = 2 * len(self.cut) + 2
         born, cut = self.born, self.cut
         while True:
@@ -95,43 +105,56 @@ class Automaton:
             else:
                 now, t = min(now, 2 * born[t] + 1), self.column_of[t]
 
-    def _longest_at(self, word: bytes, at: int, below: int) -> int | None:
-        ids = self.ids
-        for n in range(min(below, len(word) - at), 0, -1):
-            token = ids.get(word[at : at + n])
-            if token is not None and token in self.born:
-                return token
-        return None
-
-    def _next_shorter(self, token: int) -> int | None:
-        """The longest token that is a proper prefix of ``token``."""
-        found = self.shorter.get(token, -1)
-        if found == -1:
-            label = self.labels[token]
-            found = self.shorter[token] = self._longest_at(label, 0, len(label) - 1)
-        return found
+    def _clear(self) -> None:
+        """Only the start is left: no token read (-1), at the root."""
+        self.states: list[tuple[int, ...]] = [(-1, 0)]
+        self.known: dict[tuple[int, ...], int] = {self.states[0]: 0}
+        self.ends: list[int] = [-1]
+        self.next: dict[int, int] = {}
+
+    def _transition(self, state: int, byte: int) -> int:
+        """The byte state after ``byte``, entered in the table."""
+        found, token, at = [], -1, self.states[state]
+        for i in range(0, len(at), 2):
+            node = self.child.get(at[i + 1] << 8 | byte)
+            if node is None:
+                continue
+            t = self.token[node]
+            if t >= 0 and token < 0 and (at[i] < 0 or self.follows(at[i], t)):
+                token = t
+            if self.inner[node]:
+                found += (at[i], node)
+        if token < 0:
+            raise ValueError("a byte of the text has no token")
+        key = (*found, token, 0)
+        new = self.known.get(key)
+        if new is None:
+            new = self.known[key] = len(self.states)
+            self.states.append(key)
+            self.ends.append(token)
+        self.next[state << 8 | byte] = new
+        return new
 
     def spell(self, word: bytes) -> list[int]:
         """Ids of the one accepted path that spells ``word``."""
-        labels, path, dead, at = self.labels, [], set(), 0
-        token = self._longest_at(word, 0, self.longest)
-        while at < len(word):
-            while token is not None:
-                end = at + len(labels[token])
-                if end not in dead and (not path or self.follows(path[-1], token)):
-                    break
-                token = self._next_shorter(token)
-            if token is None:
-                if not path:
-                    raise ValueError("a byte of the text has no token")
-                dead.add(at)
-                token = path.pop()
-                at -= len(labels[token])
-            else:
-                path.append(token)
-                at += len(labels[token])
-                token = self._longest_at(word, at, self.longest)
-        return path
+        if len(self.states) > self.most_states or len(self.next) > 4 * self.most_states:
+            self._clear()
+        step, state, tokens = self.next.get, 0, []
+        for at, byte in enumerate(word):
+            state = step(state << 8 | byte) or self._transition(state, byte)
+            tokens.append(self.ends[state])
+            if len(self.states) > 2 * self.most_states:  # a very long word: go on from the same place in an empty table
+                here = self.states[state]
+                self._clear()
+                state = self.known[here] = 1
+                self.states.append(here)
+                self.ends.append(tokens[at])
+                step = self.next.get
+        path, at = [], len(word)
+        while at:
+            path.append(tokens[at - 1])
+            at -= len(self.labels[path[-1]])
+        return path[::-1]
 
 
 class Codec:

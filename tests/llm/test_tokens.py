@@ -139,3 +139,30 @@ def test_empty_tables(spark):
     assert token_counts.count_tokens(none, P.path("word_bpe_49k.json")).collect() == []
     assert packing.pack_documents(none, P.path("word_bpe_49k.json")).collect() == []
     assert bpe_automaton.encode_texts(none, P.path("byte_bpe_50k.json")).collect() == []
+
+
+def test_words_are_read_byte_by_byte_from_a_table_of_any_size():
+    path = P.path("byte_bpe_50k.json")
+    from tokenizers import Tokenizer
+
+    library, rnd = Tokenizer.from_file(path), random.Random(3)
+    automaton = bpe_automaton.Codec(path).automaton
+    words = ["".join(rnd.choice(a) for _ in range(rnd.randint(1, 40))) for a in ("abc", "theinga", "01", "éñ中🙂") for _ in range(150)]
+    words += ["a" * 20_000, "ab" * 10_000, "".join(rnd.choice("abcdefghij") for _ in range(20_000))]
+    want = [library.encode(w, add_special_tokens=False).ids for w in words]
+    for most in (200_000, 3):
+        automaton.most_states = most
+        automaton._clear()
+        assert [automaton.spell(w.encode()) for w in words] == want
+    automaton.most_states = 200_000
+    automaton._clear()
+    for w in words:
+        automaton.spell(w.encode())
+    size = len(automaton.next)
+    for w in words:
+        automaton.spell(w.encode())
+    assert len(automaton.next) == size  # read from the table alone
+    for p, byte in [(k >> 8, k & 255) for k in list(automaton.next)[:2000]]:
+        at = automaton.states[p]
+        ends = [automaton.token[n] for q, n in ((at[i], automaton.child.get(at[i + 1] << 8 | byte)) for i in range(0, len(at), 2)) if n is not None and automaton.token[n] >= 0 and (q < 0 or automaton.follows(q, automaton.token[n]))]
+        assert len(ends) == 1  # deterministic: exactly one arc ends after each byte
