@@ -53,7 +53,7 @@ def words_of(text: bytes) -> list[bytes]:
 
 @dataclass
 class Shape:
-    hidden: int = 24
+    hidden: int = 16
     side: int = 48  # classes of words, and words in each
     window: int = 32
     lanes: int = 256
@@ -132,8 +132,8 @@ class Network:
         """Log probability of each whole document (ids end with ``end``); state carried across windows."""
         out = np.empty(len(docs))
         order = np.argsort([-len(d) for d in docs], kind="stable")
-        for i in range(0, len(docs), self.shape.lanes):
-            part = order[i : i + self.shape.lanes]
+        for i in range(0, len(docs), 4 * self.shape.lanes):
+            part = order[i : i + 4 * self.shape.lanes]
             out[part] = self._score([docs[j] for j in part], end)
         return out
 
@@ -318,21 +318,17 @@ def _dealt(stretches: list[np.ndarray], lanes: int) -> list[list[int]]:
     return [rows[i] for _, i in sorted(held, key=lambda x: (-x[0], x[1]))]
 
 
-def _exp_and_sums(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """exp in place and the sums of the columns. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
-    np.exp(np.minimum(x, np.float32(80), out=x), out=x)
-    return x, x.sum(0)
-
-
 def _softmax(x: np.ndarray) -> np.ndarray:
-    x, total = _exp_and_sums(x)
-    x *= 1 / total
+    """Of every column, in place. States are within 1 and biases at most 0, so logits stay small; 80 guards float32."""
+    np.exp(np.minimum(x, np.float32(80), out=x), out=x)
+    x *= 1 / x.sum(0)
     return x
 
 
 def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
-    got = np.minimum(x[at, np.arange(len(at))], np.float32(80)).astype(np.float64)
-    return got - np.log(_exp_and_sums(x)[1].astype(np.float64))
+    np.minimum(x, np.float32(80), out=x)
+    got = x[at, np.arange(len(at))]
+    return got - np.log(np.exp(x, out=x).sum(0))
 
 
 def word_counts(train: DataFrame, most: int = 200_000) -> DataFrame:
