@@ -129,7 +129,7 @@ def spans_of(text: Column, kind: Kind, no: int, window: int) -> Column:
 
 def find_spans(docs: DataFrame, threshold: float = 0.5, window: int = 40, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id and ``spans``: all spans by start, then kind; base kinds always, others from ``threshold`` on."""
-    rows = docs.select(F.struct(*[F.col(c) for c in keep]).alias("kept"), F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")) if keep else texts(docs, id_col, text_col)
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in keep]).alias("kept"), F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")) if keep else texts(docs, id_col, text_col)
     each = rows.select("*", *[spans_of(F.col("text"), k, i, window).alias(f"spans_{k.name}") for i, k in enumerate(KINDS)])
     base = F.concat(*[F.col(f"spans_{k}") for k in BASE_KINDS])
     more = F.filter(F.concat(*[F.col(f"spans_{k}") for k in MORE_KINDS]), lambda s: s["score"] >= threshold)

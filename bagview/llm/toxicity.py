@@ -157,10 +157,12 @@ def fit(labelled: list[tuple[bytes, int]], most_features: int = 1500, least_rows
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, most_rows: int, most_chars: int) -> list[tuple[bytes, int]]:
-    named = labels.select(F.col("doc_id").cast("long").alias("l_id"), F.col("toxic").cast("int").alias("toxic")).where("toxic in (0, 1)").dropDuplicates(["l_id"])
-    chosen = named.orderBy(F.xxhash64("l_id"), "l_id").limit(2 * most_rows)
+    """Labelled texts of documents that are there. An id, or a text, with contradicting labels counts as toxic."""
+    named = labels.select(F.col("doc_id").cast("long").alias("l_id"), F.col("toxic").cast("int").alias("toxic")).where("l_id IS NOT NULL AND toxic IN (0, 1)").groupBy("l_id").agg(F.max("toxic").alias("toxic"))
+    there = texts(docs).select(F.col("doc_id").alias("t_id"))
+    chosen = named.join(there, F.col("l_id") == F.col("t_id"), "left_semi").orderBy(F.xxhash64("l_id"), "l_id").limit(2 * most_rows)
     rows = texts(docs).join(F.broadcast(chosen), F.col("doc_id") == F.col("l_id")).where(F.length("text").between(1, most_chars))  # at most 2 * most_rows narrow rows are broadcast
-    rows = rows.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_rows).select("text", "toxic").collect()
+    rows = rows.orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("text")).limit(most_rows).select("text", "toxic").collect()
     return list({r["text"].encode(): r["toxic"] for r in sorted(rows, key=lambda r: (r["text"], r["toxic"]))}.items())
 
 
@@ -185,7 +187,8 @@ def train(docs: DataFrame, labels: DataFrame, most_rows: int = 4000, most_chars:
 
 def keep_clean(docs: DataFrame, model: Model, cut: float = 0.5) -> DataFrame:
     """The rows of ``docs`` that are not rejected, columns as before."""
-    known, schema, at = docs.sparkSession.sparkContext.broadcast(model), docs.schema, docs.columns.index("text")
+    known, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index("text")
+    plain = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])  # names may hold dots
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keep_tables("toxicity", known.value.forget)
@@ -193,7 +196,7 @@ def keep_clean(docs: DataFrame, model: Model, cut: float = 0.5) -> DataFrame:
             found = [known.value.grades((v.as_py() or "").encode())[0] <= cut for v in batch.column(at)]
             yield batch.filter(pa.array(found, pa.bool_()))
 
-    return docs.mapInArrow(run, schema)
+    return plain.mapInArrow(run, plain.schema).toDF(*docs.columns)
 
 
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -71,6 +71,26 @@ def test_blocks_do_not_change_the_result(spark, monkeypatch):
     assert result(spark, rows) == want
     monkeypatch.setattr(nd, "BLOCK_TEXTS", 9)
     assert result(spark, rows) == want
+    fewer = result(spark, rows, recall=0.9)  # texts stop earlier, at no more loss than was asked for
+    assert all(g[2] <= w[2] for g, w in zip(fewer, want, strict=True)) and sum(g[2] for g in fewer) >= 0.9 * sum(w[2] for w in want)
+
+
+def test_forest_is_searched_from_long_prefixes_to_short():
+    forest, rnd = nd.Forest(20, 8), np.random.default_rng(1)
+    base = rnd.integers(0, 2**63, 400, dtype=np.uint64)
+    sets = [np.unique(np.concatenate([base[: 400 - cut], rnd.integers(0, 2**63, cut, dtype=np.uint64)])) for cut in (0, 4, 20, 40, 44)]
+    signed, sizes = np.stack([forest.signature(s) for s in sets]), np.array([len(s) for s in sets])
+    seen = []
+    for at in range(3):
+        search = nd.Search(forest, (8, 6, 4), at, 0.8)
+        for tree in range(20):
+            met = search.pairs(tree, np.zeros(5, int), signed, sizes, np.ones(5, bool), False)
+            prefix = forest.prefixes(signed, (8, 6, 4)[at])[:, tree]
+            seen += [p for p in zip(*map(np.ndarray.tolist, met), strict=True) if prefix[p[0]] == prefix[p[1]]]
+            assert not len(search.pairs(tree, np.zeros(5, int), signed, sizes, np.zeros(5, bool), False)[0])
+    alike = lambda i, j: len(np.intersect1d(sets[i], sets[j])) / len(np.union1d(sets[i], sets[j]))
+    assert len(seen) == len(set(seen)) and {(i, j) for i in range(5) for j in range(i) if alike(i, j) >= 0.8} <= {(j, i) for i, j in seen}
+    assert forest.found(0.8, 8) < 0.9999 < forest.found(0.8, 4) and forest.found(0.97, 8) > 0.9999
 
 
 def test_empty_and_clashing_columns(spark):
@@ -119,3 +139,11 @@ def test_one_of_each_stays(spark):
     assert out.columns == df.columns
     assert sorted(map(tuple, out.collect()), key=str) == sorted([rows[1], *rows[3:]], key=str)
     assert nd.keep_one_of_each(df.where("false")).collect() == []
+
+
+def test_the_same_row_stays_when_other_columns_differ(spark):
+    words = " ".join(map(str, range(40)))
+    rows = [(1, words, "b", 2), (1, words, "a", 9), (1, words, None, 9), (2, words + " x", "a", 1), (7, " ", "p", 1), (7, " ", "q", 2)]
+    for order in (rows, rows[::-1]):
+        df = spark.createDataFrame(order, "doc_id long, text string, `a.b` string, K_ID int").repartition(3)
+        assert sorted(map(tuple, nd.keep_one_of_each(df).collect()), key=str) == [rows[1], rows[4], rows[5]]

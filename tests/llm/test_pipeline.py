@@ -35,3 +35,23 @@ def test_stages_take_effect(spark, tmp_path):
     assert sum(r.length for r in kept[3]) == sum(tokens.values())
     again = corpus_pipeline.run(spark, str(tmp_path)).collect()
     assert sorted((r.doc_id, r.start, r.ids_crc32) for r in again) == sorted((r.doc_id, r.start, r.ids_crc32) for r in kept[3])
+
+
+def test_empty_tables_clashing_columns_and_the_session(spark, tmp_path):
+    schema = "doc_id long, text string, lang string, source string, n_chars long, `a.b` string, digest string, K_ID int, label string"
+    words = "one two three four five six seven eight nine ten"
+    rows = [(1, words, "en", "s", 3, "y", "d", 1, None), (1, words, "en", "s", 3, "x", "d", 1, None), (2, None, None, None, None, None, None, None, None), (None, "mail a@b.cd", "en", "s", 1, "z", None, 2, "l")]
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    for name, data in (("some", rows), ("none", [])):
+        spark.createDataFrame(data, schema).write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        spark.createDataFrame([(1, 1, 0), (1, 1, 1), (50, 1, 1)] if data else [], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/{name}/labels.parquet")
+        now = spark.read.parquet(f"{tmp_path}/{name}/documents.parquet")
+        for k, (_, stage) in enumerate(corpus_pipeline.STAGES[:3]):
+            out = stage(spark, now, f"{tmp_path}/{name}")
+            assert out.columns == now.columns
+            out.write.parquet(f"{tmp_path}/{name}/{k}")
+            now = spark.read.parquet(f"{tmp_path}/{name}/{k}")
+        left = sorted(((r.doc_id, r.text, r["a.b"]) for r in now.collect()), key=str)
+        assert left == ([(1, words, "x"), (2, None, None), (None, "mail [email]", "z")] if data else [])
+        assert len(corpus_pipeline.run(spark, f"{tmp_path}/{name}").collect()) == len(left)
+    assert spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == before
