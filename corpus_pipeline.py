@@ -7,6 +7,9 @@ next one's ``docs``; all but the last return the columns of ``documents``.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+
 from bagview import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,20 +21,26 @@ from bagview.llm.common import durable
 ORACLE_SQL = None
 
 
-def _small_batches(spark: SparkSession) -> None:
-    """Documents are long, so fewer of them go to a Python worker at once (a run-time setting of the session)."""
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2000")
+@contextmanager
+def _small_batches(spark: SparkSession) -> Iterator[None]:
+    """Documents are long, so fewer of them go to a Python worker at once while a stage runs its own jobs; the caller's setting comes back."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "2000")
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    _small_batches(spark)
     model = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return toxicity.keep_clean(docs, model)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    _small_batches(spark)
-    return near_duplicates.keep_one_of_each(docs)
+    with _small_batches(spark):
+        return near_duplicates.keep_one_of_each(docs)
 
 
 def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,8 +49,8 @@ def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    _small_batches(spark)
-    return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), most_words=250_000)  # workers have run three stages before
+    with _small_batches(spark):
+        return packing.pack_documents(docs, _tokenizer_assets.path("word_bpe_49k.json"), most_words=120_000)  # workers have run three stages before
 
 
 STAGES = [
