@@ -20,7 +20,7 @@ from bagview.operators.durable import durable
 from bagview.operators.bag import quoted
 from bagview.plans.ir import MULT, BagError, Node, walk
 
-BROADCAST_ROWS = 1_000_000
+BROADCAST_ROWS, BROADCAST_BYTES = 1_000_000, 64 << 20
 
 
 @dataclass
@@ -36,6 +36,7 @@ class Lowering:
     _alive: list[DataFrame] = field(default_factory=list)
     _uses: dict[int, int] = field(default_factory=dict)
     _counted: dict[int, DataFrame] = field(default_factory=dict)
+    _rows: dict[str, int] = field(default_factory=dict)
 
     # --- sizes
 
@@ -160,8 +161,39 @@ class Lowering:
                 right = self.keep(bag.exact(self.bag(t)))
                 self.trace.append("min: right arm drives")
                 return bag.compare(e.op, self.probe(s, right.drop(MULT)), right)
+        drives = self._driver(e) if self.driven else None
+        if drives is not None:
+            arm, other = e.kids[drives], e.kids[1 - drives]
+            kept = self.keep(bag.exact(self.bag(arm)))
+            self.trace.append(f"{e.op}: {('left', 'right')[drives]} arm drives")
+            found = self.probe(other, kept.drop(MULT))
+            return bag.compare(e.op, *((found, kept) if drives else (kept, found)))
         return bag.compare(e.op, self.bag(s), self.bag(t))
 
+    def _driver(self, e: Node) -> int | None:
+        """The arm of a comparison to start from when none is marked small: the one with fewer rows, if the other holds a product or join that would be larger."""
+        if e.op not in ("monus", "min"):
+            return None
+        for i in (0,) if e.op == "monus" else (0, 1):
+            if any(n.op in ("product", "join") for n in walk(e.kids[1 - i])) and self.rows_bound(e.kids[i]) < self.rows_bound(e.kids[1 - i]):
+                return i
+        return None
+
+    def rows_bound(self, e: Node) -> float:
+        """At most so many rows, from the numbers of rows of the stored bags (file footers)."""
+        if e.op == "empty":
+            return 0
+        if e.op == "stored":
+            if e.arg[0] not in self._rows:
+                self._rows[e.arg[0]] = self.frames[e.arg[0]].count()
+            return self._rows[e.arg[0]]
+        held = [self.rows_bound(k) for k in e.kids]
+        if e.op in ("product", "join"):
+            return held[0] * held[1]
+        if e.op in ("add", "max"):
+            return sum(held)
+        return min(held) if e.op == "min" else held[0]
+
     # --- retrieval
 
     def keep(self, df: DataFrame) -> DataFrame:
@@ -177,8 +209,9 @@ class Lowering:
         return out
 
     def hinted(self, kept: DataFrame) -> DataFrame:
-        """A written bag, broadcast if it has at most ``broadcast_rows`` rows (the count comes from file footers)."""
-        return F.broadcast(kept) if kept.count() <= self.broadcast_rows else kept
+        """A written bag, broadcast if it has at most ``broadcast_rows`` rows (the count comes from file footers) and its files hold at most ``BROADCAST_BYTES``."""
+        light = kept._jdf.queryExecution().optimizedPlan().stats().sizeInBytes() <= BROADCAST_BYTES
+        return F.broadcast(kept) if light and kept.count() <= self.broadcast_rows else kept
 
     def probe(self, e: Node, keys: DataFrame) -> DataFrame:
         """The tuples of ``e`` whose columns named in ``keys`` (distinct rows) occur there, loose."""

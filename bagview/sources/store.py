@@ -4,7 +4,10 @@ A bag lives in one directory: immutable data files by version, and small manifes
 consists of: a *base* (counted bag, partitioned by a hash bucket of the tuple) and *logs* (signed changes). A commit of
 a change writes one log and one manifest; readers add base and logs up per tuple. When logs are many, ``compact``
 rewrites the base. Several bags change together by one manifest for all (``Store.commit``): the
-rename of the manifest's file is the only step that makes a transaction visible.
+appearance of the manifest's file is the only step that makes a transaction visible. Its number is one more than that of the
+manifest the change was made from, and a number is given once, so of two writers that started from
+the same version the second gets an error and nothing of it is seen. This needs a file system whose rename does not
+replace a file (HDFS; on local files a hard link is used).
 """
 
 from __future__ import annotations
@@ -12,6 +15,7 @@ from __future__ import annotations
 import json
 import uuid
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,6 +28,10 @@ from bagview.plans.net import NetEngine
 BUCKET = "__b"
 
 
+class CommitConflict(BagError):
+    """Another commit came first; nothing was changed."""
+
+
 class Files:
     """The few file operations the store needs, through Hadoop's file systems."""
 
@@ -43,15 +51,24 @@ class Files:
             stream.close()
 
     def publish(self, name: str, text: str) -> bool:
-        """Write under another name, then rename: all or nothing; False if the name is taken."""
+        """Write under another name, then give it this one: all or nothing; False if the name is taken."""
         draft = self.path(f"_draft-{uuid.uuid4().hex}")
         out = self.fs.create(draft, False)
         out.write(bytearray(text.encode()))
         out.close()
-        if self.fs.exists(self.path(name)):
+        try:
+            if self.fs.getScheme() == "file":
+                local = lambda p: self.jvm.java.nio.file.Paths.get(p.toUri().getPath(), self.spark.sparkContext._gateway.new_array(self.jvm.java.lang.String, 0))
+                try:
+                    self.jvm.java.nio.file.Files.createLink(local(self.path(name)), local(draft))
+                except Py4JJavaError as e:
+                    if "FileAlreadyExists" not in str(e.java_exception):
+                        raise
+                    return False
+                return True
+            return not self.fs.exists(self.path(name)) and self.fs.rename(draft, self.path(name))
+        finally:
             self.fs.delete(draft, False)
-            return False
-        return self.fs.rename(draft, self.path(name))
 
     def names(self) -> list[str]:
         if not self.fs.exists(self.jvm.org.apache.hadoop.fs.Path(self.root)):
@@ -68,8 +85,10 @@ class Store:
         return max((int(n[9:-5]) for n in self.files.names() if n.startswith("manifest-")), default=0)
 
     def manifest(self, version: int | None = None) -> dict:
+        """What a version consists of; ``version`` in it is the one that was read."""
         version = self.version() if version is None else version
-        return json.loads(self.files.read(f"manifest-{version:09d}.json") or '{"bags": {}, "ledger": []}') if version else {"bags": {}, "ledger": []}
+        held = json.loads(self.files.read(f"manifest-{version:09d}.json") or "{}") if version else {}
+        return {"bags": {}, "ledger": {}} | held | {"version": version}
 
     def _bucket(self, df: DataFrame) -> DataFrame:
         cols = [c for c in df.columns if c not in (MULT, "__net")]
@@ -91,9 +110,9 @@ class Store:
         return self._publish(now)
 
     def _publish(self, now: dict) -> int:
-        version = self.version() + 1
+        version = now["version"] + 1
         if not self.files.publish(f"manifest-{version:09d}.json", json.dumps(now)):
-            raise BagError("another commit came first")
+            raise CommitConflict(f"version {version} was made by another commit")
         return version
 
     def _entry(self, name: str, version: int | None) -> dict:
@@ -126,26 +145,32 @@ class Store:
         """Buckets that a change falls in (at most ``buckets`` numbers)."""
         return sorted(r[BUCKET] for r in self._bucket(pair.signed()).select(BUCKET).distinct().collect())
 
-    def commit(self, t: Transaction, views: dict[str, Node], batch: str | None = None) -> int | None:
+    def applied(self, batch: tuple[str, int], now: dict | None = None) -> bool:
+        """Whether a batch (feed, number) was committed; a feed's numbers grow, so its last one tells."""
+        return batch[1] <= (now or self.manifest())["ledger"].get(batch[0], -1)
+
+    def commit(self, t: Transaction, views: dict[str, Node], batch: tuple[str, int] | None = None, engine: NetEngine | None = None) -> int | None:
         """Apply a normalized transaction to its bags and carry the views along, all in one version.
 
-        Everything is evaluated and written against the old version before the manifest appears. A ``batch`` id that was
-        committed before is not applied again (None is returned).
+        Everything is evaluated and written against the old version before the manifest appears. A state that came from
+        the store must still be its last version. A ``batch`` that was committed before is not applied again (None is returned).
         """
         now = self.manifest()
-        if batch is not None and batch in now["ledger"]:
+        if batch is not None and self.applied(batch, now):
             return None
-        engine = NetEngine(t)
+        if t.state.version and t.state.version != now["version"]:
+            raise CommitConflict(f"the transaction was made from version {t.state.version}, the store is at {now['version']}")
+        engine = engine or NetEngine(t)
         for name in t.pairs:
             now["bags"][name]["logs"].append(self._write(engine.pair(t.state.bag(name)).signed(), name))
         for name, e in views.items():
             now["bags"][name]["logs"].append(self._write(engine.pair(e).signed(), name))
         if batch is not None:
-            now["ledger"].append(batch)
+            now["ledger"][batch[0]] = batch[1]
         return self._publish(now)
 
     def compact(self, name: str) -> int:
         """Fold the logs of a bag into a new base."""
         now = self.manifest()
-        now["bags"][name] |= {"base": self._write(self.read(name), name), "logs": []}
+        now["bags"][name] |= {"base": self._write(self.read(name, now["version"]), name), "logs": []}
         return self._publish(now)

@@ -1,11 +1,12 @@
 """Streams of changes: one micro-batch is one transaction.
 
-A feed row has the columns of the stored bag and ``__op`` ('+' or '-'). A ledger of batch ids in the store's manifest
-makes the application of a batch exactly-once; late rows and retractions are ordinary changes.
+A feed row has the columns of the stored bag and ``__op`` ('+' or '-'). The store's manifest keeps the number of each feed's last
+batch, which makes the application of a batch exactly-once; late rows and retractions are ordinary changes.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -16,7 +17,7 @@ from pyspark.sql import types as T
 from bagview.change import Change, ChangePair, Transaction, normalize_transaction
 from bagview.plans.ir import Node
 from bagview.plans.net import NetEngine
-from bagview.sources.store import Store
+from bagview.sources.store import CommitConflict, Files, Store
 
 
 def read_changes(spark: SparkSession, path: str, schema: T.StructType | str, fmt: str = "parquet", files_per_batch: int = 1) -> DataFrame:
@@ -32,23 +33,44 @@ def transaction_of(store: Store, name: str, batch: DataFrame) -> Transaction:
     return normalize_transaction(Transaction(store.state(), {name: Change(pair.removed, pair.added)}))
 
 
-def apply_batch(store: Store, name: str, views: dict[str, Node], batch: DataFrame, batch_id: str, on_change: Callable[[str, ChangePair], None] | None = None) -> bool:
-    """Apply one batch; False if it was applied before. ``on_change`` sees each view's pair (triggers, monitors)."""
-    if batch_id in store.manifest()["ledger"]:
+def apply_batch(store: Store, name: str, views: dict[str, Node], batch: DataFrame, batch_id: tuple[str, int], on_change: Callable[[str, ChangePair], None] | None = None, tries: int = 5) -> bool:
+    """Apply one batch (feed, number); False if it was applied before. When another commit comes first it is applied to the new state.
+
+    ``on_change`` sees each view's pair (triggers, monitors) after the commit, so never for a change that did not happen and at most once.
+    """
+    if store.applied(batch_id):
         return False
-    t = transaction_of(store, name, batch.persist())
-    if on_change:
-        engine = NetEngine(t)
-        for view, e in views.items():
+    batch = batch.persist()
+    try:
+        for left in range(tries - 1, -1, -1):
+            t = transaction_of(store, name, batch)
+            engine = NetEngine(t)
+            try:
+                if store.commit(t, views, batch_id, engine) is None:
+                    return False
+                break
+            except CommitConflict:
+                if not left:
+                    raise
+        for view, e in views.items() if on_change else ():
             on_change(view, engine.pair(e))
-    done = store.commit(t, views, batch_id) is not None
-    batch.unpersist()
-    return done
+        return True
+    finally:
+        batch.unpersist()
+
+
+def feed_id(spark: SparkSession, checkpoint: str) -> str:
+    """The lasting name of the feed of a checkpoint: made once, kept beside its other files."""
+    files = Files(spark, checkpoint)
+    files.fs.mkdirs(files.jvm.org.apache.hadoop.fs.Path(files.root))
+    files.publish("feed-id", uuid.uuid4().hex)
+    return files.read("feed-id")
 
 
 def maintain(store: Store, name: str, views: dict[str, Node], feed: DataFrame, checkpoint: str, on_change=None, available_now: bool = True):
-    """A streaming query that keeps ``views`` up to date."""
-    writer = feed.writeStream.option("checkpointLocation", checkpoint).foreachBatch(lambda df, i: apply_batch(store, name, views, df, f"{name}-{i}", on_change) and None)
+    """A streaming query that keeps ``views`` up to date. Every checkpoint is a feed of its own: its batches are applied once each."""
+    ident = feed_id(store.spark, checkpoint)
+    writer = feed.writeStream.option("checkpointLocation", checkpoint).foreachBatch(lambda df, i: apply_batch(store, name, views, df, (ident, i), on_change) and None)
     return (writer.trigger(availableNow=True) if available_now else writer).start()
 
 

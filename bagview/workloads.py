@@ -385,10 +385,7 @@ register("minprod_net", MINPROD, "net", ("removed", "added"))
 
 
 def _driven_recompute(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t, e = MINPROD.transaction(spark, sf_dir)
-    low = t.lowering()
-    low.small = low.small | {"r1"}  # the minimum's smaller arm drives, so the product is only probed
-    return output(low.bag(preview_expr(t, e)))
+    return output(baselines.recompute(*MINPROD.transaction(spark, sf_dir), strategy="driven"))
 
 
 add_query("minprod_recompute_driven", _driven_recompute, MINPROD.oracle("new"))

@@ -19,7 +19,7 @@ from bagview.plans.explain import explain
 from bagview.plans.ir import MULT
 from bagview.plans.net import NetEngine
 from bagview.plans.propagate import propagate
-from bagview.sources.store import Store
+from bagview.sources.store import CommitConflict, Store
 from bagview.streaming import feed
 from tests.test_local import K, random_view, value
 
@@ -162,7 +162,7 @@ def test_store_versions_ledger_and_buckets(spark, tmp_path):
     view = ir.dedup(store.state().bag("A"))
     t = feed.transaction_of(store, "A", spark.createDataFrame([(1, "-"), (2, "-"), (3, "+"), (3, "+"), (9, "+"), (9, "-")], "k int, __op string"))
     before = store.version()
-    assert store.commit(t, {"V": view}, "b1") == before + 1 and store.commit(t, {"V": view}, "b1") is None
+    assert store.commit(t, {"V": view}, ("b", 1)) == before + 1 and store.commit(t, {"V": view}, ("b", 1)) is None and store.commit(t, {"V": view}, ("b", 0)) is None
     assert counter(store.read("A")) == {(1,): 1, (3,): 2, (None,): 1} and counter(store.read("V")) == {(1,): 1, (3,): 1, (None,): 1}
     assert counter(store.read("A", before)) == {(1,): 2, (2,): 1, (None,): 1}
     store.compact("A")
@@ -178,8 +178,43 @@ def test_feed_hands_pairs_to_callbacks_once(spark, tmp_path):
     seen = []
     batch = spark.createDataFrame([(1, "-"), (4, "+")], "k int, __op string")
     for _ in range(2):
-        feed.apply_batch(store, "A", {"V": store.state().bag("A")}, batch, "x", lambda n, p: seen.append((n, counter(p.removed), counter(p.added))))
-    assert seen == [("V", {(1,): 1}, {(4,): 1})]
+        feed.apply_batch(store, "A", {"V": store.state().bag("A")}, batch, ("x", 0), lambda n, p: seen.append((n, counter(p.removed), counter(p.added), store.version())))
+    assert seen == [("V", {(1,): 1}, {(4,): 1}, 2)]  # after the commit
+
+
+def test_of_two_writers_the_second_loses_nothing(spark, tmp_path):
+    store = Store(spark, f"file://{tmp_path}/s", 2)
+    store.create({"A": frame(spark, {(1,): 1})})
+    change = lambda k: feed.transaction_of(store, "A", spark.createDataFrame([(k, "+")], "k int, __op string"))
+    first, second, stale = change(2), change(3), store.manifest()
+    store.commit(first, {})
+    with pytest.raises(CommitConflict):
+        store.commit(second, {})
+    with pytest.raises(CommitConflict):
+        store._publish(stale)
+    assert not store.files.publish("manifest-000000002.json", "{}")
+    assert counter(store.read("A")) == {(1,): 1, (2,): 1} and store.version() == 2
+    assert not [n for n in store.files.names() if n.startswith("_draft")]
+    real, raced = store.commit, []
+
+    def commit(t, views, batch, engine):
+        if not raced:
+            raced.append(real(change(7), {}))
+        return real(t, views, batch, engine)
+
+    store.commit = commit
+    assert feed.apply_batch(store, "A", {}, spark.createDataFrame([(3, "+")], "k int, __op string"), ("f", 0))
+    assert counter(store.read("A")) == {(1,): 1, (2,): 1, (3,): 1, (7,): 1}
+
+
+def test_two_feeds_and_a_new_checkpoint_lose_nothing(spark, tmp_path):
+    store = Store(spark, f"file://{tmp_path}/s", 2)
+    store.create({"A": frame(spark, {(0,): 1})})
+    for k, checkpoint in ((1, "one"), (2, "two"), (1, "one"), (2, "three")):
+        spark.createDataFrame([(k, "+")], "k int, __op string").write.mode("overwrite").parquet(f"{tmp_path}/in{k}")
+        stream = feed.read_changes(spark, f"{tmp_path}/in{k}", "k int, __op string", files_per_batch=100)
+        feed.maintain(store, "A", {}, stream, f"file://{tmp_path}/{checkpoint}").awaitTermination()
+    assert counter(store.read("A")) == {(0,): 1, (1,): 2, (2,): 2} and len(store.manifest()["ledger"]) == 3
 
 
 def test_sql_views(spark):
@@ -258,3 +293,21 @@ def test_joins_of_all_customers_equal_brute_force(spark):
     people = {r.c_custkey for r in spark.read.parquet(f"{sf}/customer.parquet").collect()}
     got = counter(queries()["join_semi_all_old"](spark, sf).select("ok", "ck", F.col("copies").alias(MULT)))
     assert got == Counter(x for x in orders if x[1] in people) and any(ck % 3 == 0 for _, ck in got)
+
+
+def test_driven_recomputation_finds_its_arm(spark):
+    t, e = workloads.MINPROD.transaction(spark, "/root/testdata/sf0.001")
+    low = t.lowering()
+    got = low.bag(preview_expr(t, e))
+    assert any("arm drives" in x for x in low.trace)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+    assert counter(got) == counter(baselines.recompute(t, e))
+
+
+def test_total_change_is_taken_against_every_bag(spark):
+    few, many = spark.range(4).toDF("k"), spark.range(100).toDF("k")
+    state = State({"few": few, "many": many})
+    t = normalize_transaction(Transaction(state, {"many": Change(many.where("k < 2"), many.limit(0))}))
+    env = cost.CostEnv(size={"few": 4.0, "many": 100.0}, change={"many~removed": 2.0, "many~added": 0.0})
+    assert cost.total_relative_change(t, env) == 0.5 and cost.relative_change(t, env) == 0.02
