@@ -10,8 +10,10 @@ Training uses a bounded sample (``sample`` rows, parameter); every row is encode
 brute force is measured in the tests and by ``recall``.
 
 Defined cases: vectors that are null, empty, zero or hold null or non-finite components take no part; vectors
-of unlike length are not compared; fewer than k candidates give all; ties go to the smaller id; rows
-that repeat an id count as the query's own; an empty table gives an empty table.
+of unlike length are not compared; vectors of another length than the codebooks (the commonest one) have no code and are searched
+exactly; fewer than k candidates give all; ties go to the smaller id; rows that repeat an id count as the query's own; equal query rows
+are one query, rows with one id and different vectors a query each; equal candidate rows are a candidate each; an empty table
+gives an empty table.
 """
 
 from __future__ import annotations
@@ -109,13 +111,15 @@ def sample(rows: DataFrame, most: int = SAMPLE_ROWS) -> np.ndarray:
 
 
 def encode_table(rows: DataFrame, books: Codebooks, beam: int = 4) -> DataFrame:
-    """The index: vec_id, vec, code (binary), squared norm of the reconstruction."""
+    """The index: vec_id, vec, code (binary) and squared norm of the reconstruction, both null for another length than the codebooks'."""
     dim = books.words.shape[2]
 
     def run(parts):
         for p in parts:
             fits = p["vec"].map(len) == dim
-            p = p[fits]
+            other, p = p[~fits], p[fits]
+            if len(other):
+                yield pd.DataFrame({"vec_id": other["vec_id"], "vec": other["vec"], "code": None, "norm2": np.nan})
             if len(p):
                 x = vb.matrix(p["vec"])
                 codes = books.encode(x, beam)
@@ -132,29 +136,34 @@ def search(rows: DataFrame, queries: DataFrame, k: int, books: Codebooks, rerank
 
     def run(q: pd.DataFrame, r: pd.DataFrame) -> pd.DataFrame:
         if not len(q) or not len(r):
-            return pd.DataFrame({"query_id": np.zeros(0, "int64"), "vec_id": np.zeros(0, "int64"), "score": np.zeros(0)})
-        codes = np.frombuffer(b"".join(r["code"]), np.uint8).reshape(len(r), m).astype(np.int64) + np.arange(m) * words
+            return vb.NOTHING
         x, ids, norm2 = vb.matrix(r["vec"]), r["vec_id"].to_numpy(), r["norm2"].to_numpy()
+        coded = x.shape[1] == books.words.shape[2]
+        if coded:
+            codes = np.frombuffer(b"".join(r["code"]), np.uint8).reshape(len(r), m).astype(np.int64) + np.arange(m) * words
         out = []
         for s in vb.batches(len(q), 256):
-            y, own = vb.matrix(q["vec"].iloc[s]), q["vec_id"].to_numpy()[s]
-            table = np.ascontiguousarray(books.tables(y).astype(np.float32).T)  # (M * K, queries)
-            rough = table[codes[:, 0]]
-            for i in range(1, m):
-                rough += table[codes[:, i]]
-            if measure == "euclid":
-                rough = 2 * rough - norm2[:, None]
-            rough = rough.T
-            keep = min(rerank, rough.shape[1])
-            near = np.argpartition(-rough, keep - 1, axis=1)[:, :keep]
+            y, own, key = vb.matrix(q["vec"].iloc[s]), q["vec_id"].to_numpy()[s], q["query_key"].to_numpy()[s]
+            if coded:
+                table = np.ascontiguousarray(books.tables(y).astype(np.float32).T)  # (M * K, queries)
+                rough = table[codes[:, 0]]
+                for i in range(1, m):
+                    rough += table[codes[:, i]]
+                if measure == "euclid":
+                    rough = 2 * rough - norm2[:, None]
+                rough = np.where(ids[:, None] == own, np.float32(-np.inf), rough).T  # rows with the query's id take no place
+                keep = min(rerank, rough.shape[1])
+                near = np.argpartition(-rough, keep - 1, axis=1)[:, :keep]
+            else:
+                near = np.broadcast_to(np.arange(len(ids)), (len(y), len(ids)))
             for row, cand in enumerate(near):
                 cand = cand[ids[cand] != own[row]]
                 score = np.einsum("nd,d->n", x[cand], y[row]) if measure == "inner" else -((x[cand] - y[row]) ** 2).sum(1)
                 order = np.lexsort((ids[cand], -score))[:k]
-                out.append(pd.DataFrame({"query_id": own[row], "vec_id": ids[cand][order], "score": score[order]}))
+                out.append(pd.DataFrame({"query_id": own[row], "query_key": key[row], "vec_id": ids[cand][order], "score": score[order]}))
         return pd.concat(out)
 
-    return vb.ranked(vb.grid(index, queries, run, "query_id long, vec_id long, score double"), k)
+    return vb.ranked(vb.grid(index, queries, run), k)
 
 
 def op8_additive_quantisation(spark: SparkSession, sf_dir: str, k: int = 20, every: int = 20) -> DataFrame:
@@ -163,4 +172,4 @@ def op8_additive_quantisation(spark: SparkSession, sf_dir: str, k: int = 20, eve
     queries = rows.where(F.col("vec_id") % every == 0)
     if not len(x):
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    return search(rows, queries, k, train(x), rerank=1000).select("query_id", "rank", "vec_id", "score")
+    return search(rows, queries, k, train(x), rerank=200).select("query_id", "rank", "vec_id", "score")

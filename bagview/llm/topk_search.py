@@ -1,14 +1,16 @@
 """Exact top-k search by inner product over a pair of cover trees.
 
 Rows and queries of a cell are both indexed. A node has a centre (one of its points), the covering
-radius (distance from the centre to its farthest descendant) and children whose centres cover
-its points at a radius smaller by a fixed base. For a query node with centre q, radius a, and a row node with
+radius (distance from the centre to its farthest descendant) and children. The children's centres are taken farthest first
+until every point lies within radius / ``BASE`` of one, so each child's covering radius is at most that of its parent / ``BASE``,
+and centres of one node lie farther apart than that; a node has as many children as this takes. For a query node with centre q, radius a, and a row node with
 centre r, radius b, no pair below them has an inner product above q.r + a|r| + b|q| + ab. The pair
 is pruned when that is below the worst k-th score of the query group. Pairs are visited best bound first.
 
 Defined cases: vectors that are null, empty or hold null or non-finite components take no part; vectors of
 unlike length are not compared; fewer than k candidates give all of them; ties go to the smaller id;
-rows that repeat an id count as the query's own and are left out for it; an empty table gives an empty table.
+rows that repeat an id count as the query's own and are left out for it; equal query rows are one query, rows with one id and
+different vectors are a query each; equal candidate rows are a candidate each; an empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -23,7 +25,7 @@ from pyspark.sql import functions as F
 
 from bagview.llm import vector_blocks as vb
 
-BASE, LEAF, MOST_CHILDREN = 1.6, 256, 24
+BASE, LEAF = 1.2, 128
 
 
 class Node:
@@ -43,15 +45,15 @@ def cover_tree(x: np.ndarray, points: np.ndarray, centre: int, leaf: int = LEAF)
     if radius == 0:
         return Node(x[centre], 0.0, points, [Node(x[centre], 0.0, points[s], []) for s in vb.batches(len(points), leaf)])
     reach, centres, near, owner = radius / BASE, [centre], distance.copy(), np.zeros(len(points), np.int64)
-    while len(centres) < MOST_CHILDREN and near.max() > reach:
+    while near.max() > reach:
         new = int(points[near.argmax()])
         d = np.linalg.norm(x[points] - x[new], axis=1)
         closer = d < near
         near[closer], owner[closer] = d[closer], len(centres)
         centres.append(new)
     parts = [points[owner == i] for i in range(len(centres))]
-    # the node's centre stays the point it was reached by; a part that holds all points cannot occur, as the farthest point is its own centre
-    return Node(x[centre], radius, points, [cover_tree(x, p, c, leaf) for p, c in zip(parts, centres, strict=True) if len(p)])
+    # a part that holds all points cannot occur, as the farthest point is its own centre
+    return Node(x[centre], radius, points, [cover_tree(x, p, c, leaf) for p, c in zip(parts, centres, strict=True)])
 
 
 def dual_tree_search(queries: np.ndarray, query_ids: np.ndarray, rows: np.ndarray, row_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, dict]:
@@ -111,12 +113,12 @@ def top_k(rows: DataFrame, queries: DataFrame, k: int) -> DataFrame:
 
     def run(q: pd.DataFrame, r: pd.DataFrame) -> pd.DataFrame:
         if not len(q) or not len(r):
-            return pd.DataFrame({"query_id": np.zeros(0, "int64"), "vec_id": np.zeros(0, "int64"), "score": np.zeros(0)})
+            return vb.NOTHING
         ids, scores, _ = dual_tree_search(vb.matrix(q["vec"]), q["vec_id"].to_numpy(), vb.matrix(r["vec"]), r["vec_id"].to_numpy(), k)
         kept = ids >= 0
-        return pd.DataFrame({"query_id": np.repeat(q["vec_id"].to_numpy(), k)[kept.ravel()], "vec_id": ids[kept], "score": scores[kept]})
+        return pd.DataFrame({"query_id": np.repeat(q["vec_id"].to_numpy(), k)[kept.ravel()], "query_key": np.repeat(q["query_key"].to_numpy(), k)[kept.ravel()], "vec_id": ids[kept], "score": scores[kept]})
 
-    return vb.ranked(vb.grid(rows, queries, run, "query_id long, vec_id long, score double"), k)
+    return vb.ranked(vb.grid(rows, queries, run), k)
 
 
 def op2_exact_topk(spark: SparkSession, sf_dir: str, k: int = 5, every: int = 50) -> DataFrame:
@@ -129,9 +131,9 @@ def op2_exact_topk(spark: SparkSession, sf_dir: str, k: int = 5, every: int = 50
 def _oracle(k: int = 5, every: int = 50) -> str:
     return f"""
 WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)::DOUBLE) AS vec FROM embeddings),
-s AS (SELECT q.vec_id AS query_id, r.vec_id, list_inner_product(q.vec, r.vec)::BIGINT AS score
-      FROM v q JOIN v r ON q.vec_id <> r.vec_id WHERE q.vec_id % {every} = 0)
-SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank, vec_id, score
+q AS (SELECT DISTINCT vec_id, vec FROM v WHERE vec_id % {every} = 0),
+s AS (SELECT q.vec_id AS query_id, q.vec AS query_vec, r.vec_id, list_inner_product(q.vec, r.vec)::BIGINT AS score FROM q JOIN v r ON q.vec_id <> r.vec_id)
+SELECT query_id, row_number() OVER (PARTITION BY query_id, query_vec ORDER BY score DESC, vec_id)::INTEGER AS rank, vec_id, score
 FROM s QUALIFY rank <= {k}"""
 
 

@@ -25,20 +25,25 @@ def usable(table: DataFrame, id_col: str, vec_col: str, allow_zero: bool = True)
     return rows.where(good if allow_zero else good & F.exists(v, lambda x: x != 0))
 
 
-def grid(rows: DataFrame, queries: DataFrame, run: Callable[[pd.DataFrame, pd.DataFrame], pd.DataFrame], schema: str) -> DataFrame:
-    """``run(queries, rows)`` on every cell; vectors of unlike length never share a cell."""
+FOUND = "query_id long, query_key long, vec_id long, score double"
+NOTHING = pd.DataFrame({"query_id": np.zeros(0, "int64"), "query_key": np.zeros(0, "int64"), "vec_id": np.zeros(0, "int64"), "score": np.zeros(0)})
+
+
+def grid(rows: DataFrame, queries: DataFrame, run: Callable[[pd.DataFrame, pd.DataFrame], pd.DataFrame]) -> DataFrame:
+    """``run(queries, rows)`` on every cell; vectors of unlike length never share a cell. Equal query rows are one; ``query_key`` tells those of one id apart."""
+    queries = queries.dropDuplicates(["vec_id", "vec"]).withColumn("query_key", F.xxhash64("vec"))
     n_rows, n_queries = rows.count(), queries.count()
     row_blocks, query_blocks = max(1, -(-n_rows // ROWS_PER_BLOCK)), max(1, -(-n_queries // QUERIES_PER_BLOCK))
-    own = F.pmod(F.xxhash64("vec_id"), F.lit(row_blocks))
+    own = F.pmod(F.xxhash64("vec_id", "vec"), F.lit(row_blocks))  # rows of one id do not all meet in one block
     every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
-    q = queries.withColumn("dim", F.size("vec")).withColumn("qb", F.pmod(F.xxhash64("vec_id"), F.lit(query_blocks))).withColumn("rb", every(row_blocks))
+    q = queries.withColumn("dim", F.size("vec")).withColumn("qb", F.pmod(F.xxhash64("vec_id", "vec"), F.lit(query_blocks))).withColumn("rb", every(row_blocks))
     r = rows.withColumn("dim", F.size("vec")).withColumn("rb", own).withColumn("qb", every(query_blocks))
-    return q.groupBy("dim", "qb", "rb").cogroup(r.groupBy("dim", "qb", "rb")).applyInPandas(lambda a, b: run(a, b), schema)
+    return q.groupBy("dim", "qb", "rb").cogroup(r.groupBy("dim", "qb", "rb")).applyInPandas(lambda a, b: run(a, b), FOUND)
 
 
 def ranked(found: DataFrame, k: int, score: str = "score") -> DataFrame:
     """The k best of each query over all blocks, ties to smaller vec_id."""
-    w = Window.partitionBy("query_id").orderBy(F.col(score).desc(), "vec_id")
+    w = Window.partitionBy("query_id", "query_key").orderBy(F.col(score).desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 
 

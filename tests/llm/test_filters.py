@@ -23,15 +23,15 @@ def test_mined_rules_equal_counting(spark):
     rnd = random.Random(3)
     rows = [(["a", rnd.choice("bc"), rnd.choice("de")], None) for _ in range(400)]
     rows = [(t, "block" if "b" in t and "d" in t else "allow") for t, _ in rows]
-    frequent, rules = url_filters.mine(spark.createDataFrame(rows, "tokens array<string>, verdict string"), 0.05, 0.95, 3)
-    assert frequent == ["a", "b", "c", "d", "e"]
+    items, rules = url_filters.mine(spark.createDataFrame(rows, "tokens array<string>, verdict string"), 0.05, 0.95)
+    assert sorted(items.count) == ["a", "b", "c", "d", "e"] and all(a == b for a, b in items.named.items())
     got = {(tuple(r.antecedent), r.verdict): (r.confidence, r.support) for r in rules.collect()}
     # shortest confident rules only
     assert set(got) == {(("b", "d"), "block"), (("c",), "allow"), (("e",), "allow")}
     for (antecedent, verdict), (confidence, support) in got.items():
         held = [v for t, v in rows if set(antecedent) <= set(t)]
         assert confidence == held.count(verdict) / len(held) and abs(support - held.count(verdict) / 400) < 1e-9
-    found = {tuple(r.frequent): r.mined for r in url_filters.mined_verdicts(spark.createDataFrame([(["a", "b", "d"],), (["a", "b"],), (["e"],), ([],)], "frequent array<string>"), rules).collect()}
+    found = {tuple(r.frequent): r.mined for r in url_filters.mined_verdicts(spark.createDataFrame([(["a", "b", "d"],), (["a", "b"],), (["e"],), ([],)], "frequent array<string>"), items, rules).collect()}
     assert found == {("a", "b", "d"): "block", ("e",): "allow"}
 
 
@@ -88,3 +88,22 @@ def test_without_usable_labels(spark):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     assert [(r.severity, r.toxic) for r in toxicity.score_documents(docs, toxicity.train(docs, none)).collect()] == [(0.0, False)] * 2
     assert toxicity.score_documents(docs.where("false"), toxicity.fit([])).collect() == []
+
+
+def test_long_urls_are_mined_in_seconds(spark):
+    import random
+    import time
+
+    rnd, began = random.Random(1), time.time()
+    same = "http://a.org/" + "/".join(f"p{i}" for i in range(40))
+    rows = [(i, same) for i in range(50)]
+    for i in range(200):
+        keys = "&".join(f"k{j}=1" for j in range(40) if rnd.random() < 0.9)
+        rows.append((1000 + i, f"http://x{rnd.randrange(5)}.com/{rnd.choice(['fr', 'de'])}/y?{keys}"))
+    rows += [(5000 + i, f"http://a.net/p0/other{i}?k{i}=2") for i in range(20)]
+    got = {r.page_id: (r.rule, r.verdict, r.mined_tokens) for r in url_filters.judge(spark.createDataFrame(rows, "page_id long, url string")).collect()}
+    assert len(got) == len(rows) and time.time() - began < 120
+    assert all(got[i][:2] == ("org/", "allow") for i in range(50))
+    assert got[5000][1] == "allow" and got[5000][2]  # a token of the long URL stands for all of them
+    few = [(i, f"http://h{i}.com/de/q") for i in range(4)] + [(10, "http://h1.net/q")]
+    assert {r.mined_tokens for r in url_filters.judge(spark.createDataFrame(few, "page_id long, url string")).collect()} == {None}  # four URLs support nothing

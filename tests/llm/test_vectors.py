@@ -38,6 +38,9 @@ def test_tree_covers_its_points():
         assert np.linalg.norm(x[held] - node.centre, axis=1).max() <= node.radius + 1e-9
         if node.children:
             assert sorted(np.concatenate([c.points for c in node.children])) == sorted(held)
+            assert all(c.radius <= node.radius / ts.BASE + 1e-9 for c in node.children)  # the covering invariant, however many children it takes
+            apart = np.linalg.norm(np.stack([c.centre for c in node.children])[:, None] - np.stack([c.centre for c in node.children]), axis=2)
+            assert (apart + np.eye(len(apart)) * 1e9).min() > node.radius / ts.BASE - 1e-9
             for c in node.children:
                 check(c)
 
@@ -54,10 +57,11 @@ def table(spark):
 def test_operator_skips_unusable_and_blocks_agree(spark, table, monkeypatch):
     rows = vb.usable(table, "vec_id", "embedding")
     queries = rows.where("vec_id % 20 = 0")
-    one = sorted(map(tuple, ts.top_k(rows, queries, 5).select("query_id", "rank", "vec_id", "score").collect()))
+    rounded = lambda: sorted((r.query_id, r["rank"], r.vec_id, round(r.score, 9)) for r in ts.top_k(rows, queries, 5).collect())
+    one = rounded()
     monkeypatch.setattr(vb, "ROWS_PER_BLOCK", 70)
     monkeypatch.setattr(vb, "QUERIES_PER_BLOCK", 6)
-    assert sorted(map(tuple, ts.top_k(rows, queries, 5).select("query_id", "rank", "vec_id", "score").collect())) == one
+    assert rounded() == one
     x = np.array([r["embedding"] for r in table.where("vec_id < 300").orderBy("vec_id").collect()] + [[0.0] * 24])
     ids = np.array([*range(300), 1060])
     want = brute(x[ids % 20 == 0], ids[ids % 20 == 0], x, ids, 5)
@@ -91,3 +95,26 @@ def test_additive_codes_and_recall(spark, table):
     by = {(r["query_id"], r["vec_id"]): r["score"] for r in found}
     at = {int(i): v for i, v in zip(ids, vec)}
     assert all(abs(s - at[q] @ at[v]) < 1e-12 for (q, v), s in by.items())
+
+
+def test_repeated_rows_and_other_lengths(spark, table):
+    import duckdb
+    import pandas as pd
+
+    x = [[float(v) for v in r] for r in np.round(clustered(40, 6, 3) * 3)]
+    rows = [(i, r) for i, r in enumerate(x)] + [(0, x[0]), (0, x[5]), (7, x[7]), (20, None)] + [(100 + i, r[:3]) for i, r in enumerate(x[:30])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    usable = vb.usable(df, "vec_id", "embedding")
+    got = sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in ts.top_k(usable, usable.where("vec_id % 20 = 0"), 5).collect())
+    want = []
+    for q, v in {(i, tuple(r)) for i, r in rows if r and i % 20 == 0}:
+        best = sorted((-sum(a * b for a, b in zip(v, r)), i) for i, r in rows if r and i != q and len(r) == len(v))[:5]
+        want += [(q, n + 1, i, -s) for n, (s, i) in enumerate(best)]
+    assert got == sorted(want) and len([g for g in got if g[0] == 0]) == 10
+    same = pd.DataFrame([(i, r) for i, r in rows if r and len(r) == 6], columns=["vec_id", "embedding"])
+    con = duckdb.connect()
+    con.register("embeddings", same)
+    sql = ts._oracle(5, 20).replace("256 * x::DOUBLE", "x::DOUBLE")
+    assert sorted(con.sql(sql).fetchall()) == [(a, b, c, int(d)) for a, b, c, d in got if a < 100]
+    found = aq.search(usable, usable.where("vec_id % 20 = 0"), 5, aq.train(np.array(x), 2, 8), rerank=10_000)
+    assert sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in found.collect()) == got
