@@ -3,9 +3,10 @@
 Rows and queries of a cell are both indexed. A node has a centre (one of its points), the covering
 radius (distance from the centre to its farthest descendant) and children. The children's centres are taken farthest first
 until every point lies within radius / ``BASE`` of one, so each child's covering radius is at most that of its parent / ``BASE``,
-and centres of one node lie farther apart than that; a node has as many children as this takes. For a query node with centre q, radius a, and a row node with
+and centres of one node lie farther apart than that. Points that need more than ``FEW`` centres, and one for fewer than ``PER_CHILD`` of them, have no structure at this scale
+(vectors of many dimensions without clusters: nearly every point would be a child); they stay together as one leaf, of any size. For a query node with centre q, radius a, and a row node with
 centre r, radius b, no pair below them has an inner product above q.r + a|r| + b|q| + ab. The pair
-is pruned when that is below the worst k-th score of the query group. Pairs are visited best bound first.
+is pruned when that is below the worst k-th score of the query group. Pairs are visited best bound first; leaves meet piece by piece.
 
 Defined cases: vectors that are null, empty or hold null or non-finite components take no part; vectors of
 unlike length are not compared; fewer than k candidates give all of them; ties go to the smaller id;
@@ -25,7 +26,9 @@ from pyspark.sql import functions as F
 
 from bagview.llm import vector_blocks as vb
 
-BASE, LEAF = 1.2, 128
+BASE, LEAF, PIECE = 1.2, 128, 2048
+#: A node with more than ``FEW`` children has at least ``PER_CHILD`` points for each; one that would need more has none.
+FEW, PER_CHILD = 64, 32
 
 
 class Node:
@@ -36,24 +39,27 @@ class Node:
         self.norm, self.worst = float(np.linalg.norm(centre)), -np.inf
 
 
-def cover_tree(x: np.ndarray, points: np.ndarray, centre: int, leaf: int = LEAF) -> Node:
+def cover_tree(x: np.ndarray, points: np.ndarray, centre: int, leaf: int = LEAF, per_child: int = PER_CHILD) -> Node:
     """Tree over ``x[points]``; ``centre`` is one of them."""
-    distance = np.linalg.norm(x[points] - x[centre], axis=1)
+    here = x[points]
+    distance = np.linalg.norm(here - x[centre], axis=1)
     radius = float(distance.max())
-    if len(points) <= leaf:
+    if len(points) <= leaf or radius == 0:
         return Node(x[centre], radius, points, [])
-    if radius == 0:
-        return Node(x[centre], 0.0, points, [Node(x[centre], 0.0, points[s], []) for s in vb.batches(len(points), leaf)])
     reach, centres, near, owner = radius / BASE, [centre], distance.copy(), np.zeros(len(points), np.int64)
+    squares = np.einsum("nd,nd->n", here, here)
     while near.max() > reach:
-        new = int(points[near.argmax()])
-        d = np.linalg.norm(x[points] - x[new], axis=1)
+        if len(centres) >= max(FEW, len(points) // per_child):
+            return Node(x[centre], radius, points, [])
+        at = int(near.argmax())
+        d = np.sqrt(np.maximum(squares + squares[at] - 2 * (here @ here[at]), 0))
+        d[at] = 0
         closer = d < near
         near[closer], owner[closer] = d[closer], len(centres)
-        centres.append(new)
+        centres.append(int(points[at]))
     parts = [points[owner == i] for i in range(len(centres))]
     # a part that holds all points cannot occur, as the farthest point is its own centre
-    return Node(x[centre], radius, points, [cover_tree(x, p, c, leaf) for p, c in zip(parts, centres, strict=True)])
+    return Node(x[centre], radius, points, [cover_tree(x, p, c, leaf, per_child) for p, c in zip(parts, centres, strict=True)])
 
 
 def dual_tree_search(queries: np.ndarray, query_ids: np.ndarray, rows: np.ndarray, row_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, dict]:
@@ -63,7 +69,7 @@ def dual_tree_search(queries: np.ndarray, query_ids: np.ndarray, rows: np.ndarra
     work = {"leaf_pairs": 0, "pruned": 0, "products": 0}
     if not n or not len(rows):
         return top_ids, top, work
-    q_root = cover_tree(queries, np.arange(n), 0, 64)
+    q_root = cover_tree(queries, np.arange(n), 0, 16, 4)  # queries are fewer, and a group of unlike ones prunes little
     r_root = cover_tree(rows, np.arange(len(rows)), 0)
     slack = 1e-9 * (1 + q_root.norm + q_root.radius) * (1 + r_root.norm + r_root.radius)
 
@@ -73,6 +79,19 @@ def dual_tree_search(queries: np.ndarray, query_ids: np.ndarray, rows: np.ndarra
     def worst(q: Node) -> float:
         return q.worst if not q.children else min(map(worst, q.children))
 
+    def meet(at: np.ndarray, others: np.ndarray) -> None:
+        scores, ids = queries[at] @ rows[others].T, row_ids[others]
+        scores[query_ids[at][:, None] == ids[None, :]] = -np.inf
+        hit = np.flatnonzero((scores >= top[at, -1:]).any(axis=1))
+        if len(hit):
+            at = at[hit]
+            found, value = vb.best(scores[hit], ids, min(k, scores.shape[1]))
+            all_ids = np.concatenate([top_ids[at], ids[found]], axis=1)
+            all_top = np.concatenate([top[at], value], axis=1)
+            all_ids[all_top == -np.inf] = -1
+            order = np.lexsort((np.where(all_ids < 0, np.iinfo(np.int64).max, all_ids), -all_top), axis=-1)[:, :k]
+            top_ids[at], top[at] = np.take_along_axis(all_ids, order, axis=1), np.take_along_axis(all_top, order, axis=1)
+
     count = itertools.count()
     heap = [(-bound(q_root, r_root), next(count), q_root, r_root)]
     while heap:
@@ -84,19 +103,9 @@ def dual_tree_search(queries: np.ndarray, query_ids: np.ndarray, rows: np.ndarra
         if not q.children and not r.children:
             work["leaf_pairs"] += 1
             work["products"] += len(q.points) * len(r.points)
-            scores = queries[q.points] @ rows[r.points].T
-            scores[query_ids[q.points][:, None] == row_ids[r.points][None, :]] = -np.inf
-            ids = row_ids[r.points]
-            hit = np.flatnonzero((scores >= top[q.points, -1:]).any(axis=1))
-            if len(hit):
-                at = q.points[hit]
-                found, value = vb.best(scores[hit], ids, min(k, scores.shape[1]))
-                all_ids = np.concatenate([top_ids[at], ids[found]], axis=1)
-                all_top = np.concatenate([top[at], value], axis=1)
-                all_ids[all_top == -np.inf] = -1
-                order = np.lexsort((np.where(all_ids < 0, np.iinfo(np.int64).max, all_ids), -all_top), axis=-1)[:, :k]
-                top_ids[at], top[at] = np.take_along_axis(all_ids, order, axis=1), np.take_along_axis(all_top, order, axis=1)
-                q.worst = float(top[q.points, -1].min())
+            for i, j in itertools.product(vb.batches(len(q.points), PIECE // 2), vb.batches(len(r.points), PIECE)):
+                meet(q.points[i], r.points[j])
+            q.worst = float(top[q.points, -1].min())
             continue
         split_q = q.children and (not r.children or q.radius > r.radius)
         for a, b in ((c, r) for c in q.children) if split_q else ((q, c) for c in r.children):

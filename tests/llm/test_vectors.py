@@ -30,6 +30,36 @@ def test_dual_tree_equals_brute_force_with_ties_and_copies():
     assert work["pruned"] > 0
 
 
+def test_rows_without_structure_stay_in_few_leaves_and_are_searched_whole():
+    x = np.random.default_rng(4).normal(size=(6000, 64))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    x[50:60] = x[7]
+    ids = np.arange(6000)
+    seen = []
+
+    def count(node):
+        seen.append(node)
+        for c in node.children:
+            count(c)
+
+    count(ts.cover_tree(x, ids, 0))
+    assert len(seen) < 6000 / ts.PER_CHILD * 2
+    got, score, _ = ts.dual_tree_search(x[:40], ids[:40], x, ids, 5)
+    want = brute(x[:40], ids[:40], x, ids, 5)
+    for row in range(40):
+        assert list(got[row]) == [i for _, i in want[row]]
+
+
+def test_many_clusters_are_pruned():
+    rnd = np.random.default_rng(6)
+    x = (rnd.normal(size=(100, 64)) * 10)[rnd.integers(0, 100, 16000)] + rnd.normal(size=(16000, 64)) * 0.01
+    ids = np.arange(16000)
+    got, _, work = ts.dual_tree_search(x[:3200], ids[:3200], x, ids, 5)
+    want = brute(x[:40], ids[:40], x, ids, 5)
+    assert all(list(got[i]) == [j for _, j in want[i]] for i in range(40))
+    assert work["products"] < 3200 * 16000 / 4
+
+
 def test_tree_covers_its_points():
     x = clustered(1500)
 
