@@ -11,6 +11,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 from decimal import Decimal, getcontext
+from itertools import combinations
 
 from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
@@ -169,6 +170,41 @@ class GroupedSums:
         return total.where("__rows > 0")
 
 
+def rollup(*keys: str) -> tuple[tuple[str, ...], ...]:
+    return tuple(keys[:n] for n in range(len(keys), -1, -1))
+
+
+def cube(*keys: str) -> tuple[tuple[str, ...], ...]:
+    return tuple(c for n in range(len(keys), -1, -1) for c in combinations(keys, n))
+
+
+@dataclass(frozen=True)
+class GroupingSets:
+    """Maintained sums for each grouping set, under its number; keys outside a set are null. An empty bag has no groups."""
+
+    sets: tuple[tuple[str, ...], ...]
+    values: dict[str, str]
+
+    @property
+    def _sums(self) -> GroupedSums:
+        keys = dict.fromkeys(k for s in self.sets for k in s)
+        return GroupedSums(("grouping_set", *keys), {n: f"`__v_{n}`" for n in self.values})
+
+    def _spread(self, df: DataFrame) -> DataFrame:
+        df = bag.counted(df)
+        kinds = dict(df.dtypes)
+        keys = self._sums.keys[1:]
+        cell = lambda i, s: F.struct(F.lit(i).alias("grouping_set"), *[(quoted(k) if k in s else F.lit(None).cast(kinds[k])).alias(k) for k in keys])
+        values = [F.expr(v).alias(f"__v_{n}") for n, v in self.values.items()]
+        return df.select(MULT, *values, F.explode(F.array(*[cell(i, s) for i, s in enumerate(self.sets)])).alias("__cell")).select("__cell.*", *[f"__v_{n}" for n in self.values], MULT)
+
+    def of(self, df: DataFrame) -> DataFrame:
+        return self._sums.of(self._spread(df))
+
+    def advance(self, state: DataFrame, pair: ChangePair) -> DataFrame:
+        return self._sums.advance(state, ChangePair(self._spread(pair.removed), self._spread(pair.added)))
+
+
 @dataclass(frozen=True)
 class TopK:
     """The k best tuples with their copies, kept as a buffer of more; unknown only when the buffer runs short."""

@@ -223,11 +223,11 @@ def test_sql_views(spark):
         df.createOrReplaceTempView(n)
     for sql in (
         "SELECT k FROM sa WHERE k >= 1 AND v <> 'y'", "SELECT k AS a, v FROM sa UNION ALL SELECT j, w FROM sb", "SELECT k, v FROM sa EXCEPT ALL SELECT j, w FROM sb", "SELECT k, v FROM sa EXCEPT SELECT j, w FROM sb",
-        "SELECT k, v FROM sa INTERSECT ALL SELECT j, w FROM sb", "SELECT DISTINCT v FROM sa", "SELECT v, w FROM sa JOIN sb ON k = j", "SELECT v, w FROM sa JOIN sb ON k < j", "SELECT k + 1 AS n, v FROM sa", "SELECT v FROM sa x WHERE x.v = 'a.b' OR x.k = 2",
+        "SELECT k, v FROM sa INTERSECT ALL SELECT j, w FROM sb", "SELECT DISTINCT v FROM sa", "SELECT v, w FROM sa JOIN sb ON k = j", "SELECT v, w FROM sa JOIN sb ON k < j", "SELECT k FROM sa LEFT JOIN sb ON k = j", "SELECT k + 1 AS n, v FROM sa", "SELECT v FROM sa x WHERE x.v = 'a.b' OR x.k = 2",
     ):
         e = sqlfront.parse_view(spark, sql, state)
         assert counter(state.evaluate(e)) == Counter(tuple(r) for r in spark.sql(sql).collect()), sql
-    for sql in ("SELECT max(k) AS m FROM sa", "SELECT k FROM sa ORDER BY k", "SELECT k FROM sa LEFT JOIN sb ON k = j"):
+    for sql in ("SELECT max(k) AS m FROM sa", "SELECT k FROM sa ORDER BY k", "SELECT k FROM sa LEFT JOIN sb ON k < j"):
         with pytest.raises(sqlfront.Unsupported):
             sqlfront.parse_view(spark, sql, state)
 
