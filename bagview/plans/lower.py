@@ -11,12 +11,13 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from functools import reduce
+from threading import Lock
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bagview.operators import bag
-from bagview.operators.durable import durable
+from bagview.operators.durable import durable, rows_written, together
 from bagview.operators.bag import quoted
 from bagview.plans.ir import MULT, BagError, Node, walk
 
@@ -37,6 +38,7 @@ class Lowering:
     _uses: dict[int, int] = field(default_factory=dict)
     _counted: dict[int, DataFrame] = field(default_factory=dict)
     _rows: dict[str, int] = field(default_factory=dict)
+    _lock: Lock = field(default_factory=Lock)
 
     # --- sizes
 
@@ -71,8 +73,9 @@ class Lowering:
     def bag(self, e: Node) -> DataFrame:
         """``e`` as a loose counted bag; shared sub-expressions are lowered once."""
         if id(e) not in self._made:
-            if not self._uses:
-                self._count_uses(e)
+            with self._lock:
+                if not self._uses:
+                    self._count_uses(e)
             df = self._lower(e)
             if self._uses.get(id(e), 0) > 1 and e.op in ("monus", "min", "max", "dedup", "product", "join") and self.small and (self.driven and self.is_small(e) or not self.driven and e.op in ("monus", "min", "max")):
                 df = durable(df, "shared")  # used again: a plan is a tree, so sharing has to be made here
@@ -209,9 +212,9 @@ class Lowering:
         return out
 
     def hinted(self, kept: DataFrame) -> DataFrame:
-        """A written bag, broadcast if it has at most ``broadcast_rows`` rows (the count comes from file footers) and its files hold at most ``BROADCAST_BYTES``."""
+        """A written bag, broadcast if it has at most ``broadcast_rows`` rows (by file footers) and its files hold at most ``BROADCAST_BYTES``."""
         light = kept._jdf.queryExecution().optimizedPlan().stats().sizeInBytes() <= BROADCAST_BYTES
-        return F.broadcast(kept) if light and kept.count() <= self.broadcast_rows else kept
+        return F.broadcast(kept) if light and rows_written(kept) <= self.broadcast_rows else kept
 
     def probe(self, e: Node, keys: DataFrame) -> DataFrame:
         """The tuples of ``e`` whose columns named in ``keys`` (distinct rows) occur there, loose."""
@@ -245,14 +248,14 @@ class Lowering:
         return self._probe_pair(e, keys)
 
     def _probe_pair(self, e: Node, keys: DataFrame) -> DataFrame:
-        sides = []
-        for k in e.kids:
+        def side(k: Node) -> DataFrame:
             ours = [c for c in keys.columns if c in k.names]
             if not ours:
                 self.trace.append(f"{e.op}: a side without bound columns is evaluated in full")
-                sides.append(self.bag(k))
-            else:
-                sides.append(self._probe(k, self.bounded(keys.select(*map(quoted, ours)).distinct())))
+                return self.bag(k)
+            return self._probe(k, self.bounded(keys.select(*map(quoted, ours)).distinct()))
+
+        sides = together(keys.sparkSession, [lambda k=k: side(k) for k in e.kids])
         if e.op == "join" and e.arg[0] == "equi":
             return semi(self._combine(e, *sides), keys)
         # each side holds only tuples of the keys, so both are bounded by the number of keys: join them through the keys

@@ -3,27 +3,34 @@
 A strongly minimal pair is determined by the difference new minus old per tuple, so both bags travel as one
 signed count. Selection, projection, renaming, additive union and product are linear in it; monus, minimum,
 maximum and duplicate elimination look up the old copies of the touched tuples only: the law at (old + change)
-less the law at old. Each such operator costs one shuffle of at most four rows per touched tuple.
+less the law at old. Each such operator costs one shuffle of at most four rows per touched tuple. Arms that write small
+tables of their own do so at the same time.
 """
 
 from __future__ import annotations
 
+from collections import defaultdict
+from threading import Lock
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bagview.change import ChangePair, Transaction
 from bagview.operators import bag
 from bagview.operators.bag import quoted
-from bagview.plans.ir import MULT, BagError, Node
+from bagview.operators.durable import together
+from bagview.plans.ir import MULT, BagError, Node, walk
 from bagview.plans.lower import Lowering
 
 NET = "__net"
+_LINEAR = ("stored", "empty", "select", "project", "rename", "extend", "explode", "add")
 
 
 class NetEngine:
     def __init__(self, t: Transaction, low: Lowering | None = None) -> None:
         self.t, self.low = t, low or t.lowering()
         self.made: dict[int, DataFrame | None] = {}
+        self._locks: defaultdict[int, Lock] = defaultdict(Lock)
 
     def pair(self, e: Node) -> ChangePair:
         """The strongly minimal pair of ``e``."""
@@ -37,9 +44,15 @@ class NetEngine:
 
     def net(self, e: Node) -> DataFrame | None:
         """Loose signed copies (columns and ``__net``); None where nothing can change."""
-        if id(e) not in self.made:
-            self.made[id(e)] = self._net(e)
-        return self.made[id(e)]
+        with self._locks[id(e)]:  # always taken from an expression to its arguments
+            if id(e) not in self.made:
+                self.made[id(e)] = self._net(e)
+            return self.made[id(e)]
+
+    def _nets(self, kids: tuple[Node, ...]) -> list[DataFrame | None]:
+        if sum(any(n.op not in _LINEAR and id(n) not in self.made for n in walk(k)) for k in set(kids)) > 1:
+            together(self.t.state.session, [lambda k=k: self.net(k) for k in kids])
+        return [self.net(k) for k in kids]
 
     def _leaf(self, e: Node) -> DataFrame | None:
         parts = []
@@ -53,7 +66,7 @@ class NetEngine:
             return None
         if e.op == "stored":
             return self._leaf(e)
-        kids = [self.net(k) for k in e.kids]
+        kids = self._nets(e.kids)
         if all(k is None for k in kids):
             return None
         if e.op in ("select", "project", "rename", "extend", "explode"):
@@ -73,7 +86,7 @@ class NetEngine:
         as_bag = lambda d: self.low.bounded(d.withColumnRenamed(NET, MULT))  # noqa: E731  small, so counted for broadcast
         s, t = map(self.low.bag, e.kids)
         terms = []
-        ds_, dt_ = ds is not None and as_bag(ds), dt is not None and as_bag(dt)
+        ds_, dt_ = together(self.t.state.session, [lambda d=d: None if d is None else as_bag(d) for d in (ds, dt)])
         if dt is not None:
             terms.append(self.low._combine(e, s, dt_))
         if ds is not None:
@@ -96,8 +109,7 @@ class NetEngine:
         touched = self.low.keep(moved)
         keys = self.low.hinted(touched.select(*cols))
         parts = [touched.select(*cols, *[zero.alias(f"__{j}") for j in range(n)], *[f"__d{j}" for j in range(n)])]
-        for i, kid in enumerate(e.kids):
-            old = self.low._probe(kid, keys)
+        for i, old in enumerate(together(self.t.state.session, [lambda k=k: self.low._probe(k, keys) for k in e.kids])):
             parts.append(old.select(*cols, *[(F.col(MULT) if i == j else zero).alias(f"__{j}") for j in range(n)], *[zero.alias(f"__d{j}") for j in range(n)]))
         every = parts[0]
         for p in parts[1:]:

@@ -173,8 +173,8 @@ def _stored_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     store.create({**t.state.frames, "view": t.lowering(driven=False).bag(e)})
     at = store.state(names=list(SLICES))
     moved = Transaction(at, t.changes, normal=True)
-    store.commit(moved, {"view": e}, "one")
-    store.commit(moved, {"view": e}, "one")  # the ledger knows it
+    store.commit(moved, {"view": e}, ("one", 1))
+    store.commit(moved, {"view": e}, ("one", 1))  # the ledger knows it
     store.compact("view")
     return output(store.read("view"))
 
