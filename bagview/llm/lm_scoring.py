@@ -7,7 +7,7 @@ of the head are symbols of the network of their own. The rest of the head is cut
 count, one symbol each, and all words outside the head, the unknown one included, are the last band: the network predicts the
 band, and in it a word has its share of the band's mass. So scores are probabilities over all known words and one unknown.
 
-Texts are cut into words twice: to count, and to write the table of symbols that training and scoring read.
+Texts are cut into words twice, by column: to count, and to write the table of symbols that training and scoring read.
 
 Training: every training document is trained on once, whole, in one of ``rounds`` rounds (by a hash of its text). Each
 task runs truncated backpropagation through time in numpy on its own documents from common weights, the state
@@ -27,13 +27,12 @@ from __future__ import annotations
 
 import heapq
 import zlib
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
-from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -46,9 +45,34 @@ GROUP_TOKENS, TASK_TOKENS = 2_000_000, 1_000_000
 LN10 = float(np.log(10.0))
 
 
-def words_of(text: bytes) -> list[bytes]:
-    """A-Z in lower case, parted at the six ASCII white-space characters."""
-    return text.lower().split()
+def words_of(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """All words (binary) of ``texts``, A-Z in lower case, parted at the six ASCII white-space characters, the end after each text; and their number by text."""
+    plain = pa.Array.from_buffers(pa.string(), len(texts), texts.buffers(), offset=texts.offset)  # the kernels look at bytes only
+    parts = pc.ascii_split_whitespace(pc.ascii_lower(pc.binary_join_element_wise(plain, " ", "")))  # the last part, after the blank, is empty: the end
+    words, edge = parts.values, parts.offsets.to_numpy()
+    lead = pc.binary_length(words.take(pa.array(edge[:-1]))).to_numpy() == 0  # white space in front: an empty part before it
+    if lead.any():
+        kept = np.ones(len(words), bool)
+        kept[edge[:-1][lead]] = False
+        words = words.filter(pa.array(kept))
+    return pa.Array.from_buffers(pa.binary(), len(words), words.buffers(), offset=words.offset), np.diff(edge) - lead
+
+
+def _parts(batches: Iterator[pa.RecordBatch], most_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of about ``most_bytes``."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if batch.num_rows:
+            held.append(batch)
+        if sum(x.nbytes for x in held) >= most_bytes:
+            yield from rows_of(_joined(held), most_bytes)
+            held = []
+    if held:
+        yield from rows_of(_joined(held), most_bytes)
+
+
+def _joined(batches: list[pa.RecordBatch]) -> pa.RecordBatch:
+    return batches[0] if len(batches) == 1 else pa.concat_batches(batches)
 
 
 @dataclass
@@ -331,22 +355,13 @@ def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
     return got - np.log(np.exp(x, out=x).sum(0))
 
 
-def word_counts(train: DataFrame, most: int = 200_000) -> DataFrame:
+def word_counts(train: DataFrame) -> DataFrame:
     """word (binary, the end included) and its count n over all rows of ``train`` (doc_id, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts: Counter = Counter()
-        flush = lambda: pa.RecordBatch.from_arrays([pa.array(list(counts), pa.binary()), pa.array(list(counts.values()), pa.int64())], names=["word", "n"])
-        for whole in batches:
-            for batch in rows_of(whole):
-                for text in batch.column(0).to_pylist():
-                    counts.update(words_of(text))
-                    counts[END] += 1
-                if len(counts) > most:
-                    yield flush()
-                    counts.clear()
-        if counts:
-            yield flush()
+        for part in _parts(batches):
+            found = words_of(part.column(0))[0].value_counts()
+            yield pa.RecordBatch.from_arrays([found.field("values"), found.field("counts")], names=["word", "n"])
 
     return train.select(F.col("text").cast("binary").alias("text")).mapInArrow(run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
 
@@ -387,9 +402,11 @@ class Lexicon:
 
     def ids(self, words: list[bytes]) -> np.ndarray:
         """Place of each word and of the end in the head, -1 where it is not there."""
-        got = list(map(self.lookup().get, words, repeat(-1)))
-        got.append(self.index.get(END, -1))
-        return np.array(got, np.int64)
+        return self.places(pa.array([*words, END], pa.binary()))
+
+    def places(self, words: pa.Array) -> np.ndarray:
+        """The same of a column that holds the ends."""
+        return pc.fill_null(pc.index_in(words, value_set=pa.array(self.words, pa.binary())), -1).to_numpy()
 
     def symbols_of(self, ids: np.ndarray) -> np.ndarray:
         return np.append(self.symbols, self.outside)[ids]
@@ -412,6 +429,19 @@ def lexicon(counts: DataFrame, shape: Shape, head_words: int) -> Lexicon:
 CODED = "row_id long, doc_id long, held_out boolean, round int, n_tokens long, n_outside long, head_known long, head_log double, band_log double, symbols binary, words array<binary>, times array<long>"
 
 
+def _edges(lengths: np.ndarray) -> pa.Buffer:
+    return pa.py_buffer(np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32))
+
+
+def _times_by_row(words: pa.Array, row: np.ndarray, rows: int) -> tuple[np.ndarray, pa.Array, pa.Array]:
+    """By row the number of ``words``, the different ones, and how often each is there."""
+    coded = words.dictionary_encode()
+    pair, times = np.unique(row * max(len(coded.dictionary), 1) + coded.indices.to_numpy().astype(np.int64), return_counts=True)
+    row_of, code = np.divmod(pair, max(len(coded.dictionary), 1))
+    lists = lambda x: pa.Array.from_buffers(pa.list_(x.type), rows, [None, _edges(np.bincount(row_of, minlength=rows))], children=[x])
+    return np.bincount(row, minlength=rows), lists(coded.dictionary.take(pa.array(code))), lists(pa.array(times.astype(np.int64)))
+
+
 def code_documents(docs: DataFrame, lex: Lexicon, rounds: int) -> DataFrame:
     """Per row its symbols, what the head gives, and the words outside the head with their numbers."""
     known = docs.sparkSession.sparkContext.broadcast(lex)
@@ -424,22 +454,20 @@ def code_documents(docs: DataFrame, lex: Lexicon, rounds: int) -> DataFrame:
             log_mass = np.log10(lexicon_.mass)
         own = np.arange(len(lexicon_.words)) < lexicon_.own
         in_band = np.where(own, 0.0, log_c - log_mass[lexicon_.symbols])
+        log_c, in_band, symbols = np.append(log_c, 0.0), np.append(in_band, 0.0), np.append(lexicon_.symbols, lexicon_.outside).astype(kind)
         row = TaskContext.get().partitionId() << 40
-        for whole in batches:
-            for batch in rows_of(whole, 16 << 20):
-                out: list[list] = [[] for _ in range(12)]
-                for doc_id, held, value in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
-                    text = value.as_py()
-                    words = words_of(text)
-                    ids = lexicon_.ids(words)
-                    there = ids[ids >= 0]
-                    outside = Counter([words[i] if i < len(words) else END for i in np.flatnonzero(ids < 0).tolist()])
-                    values = (row, doc_id, held, zlib.crc32(text) % rounds, len(ids), len(ids) - len(there), len(there), float(log_c[there].sum()), float(in_band[there].sum()), lexicon_.symbols_of(ids).astype(kind).tobytes(), list(outside), list(outside.values()))
-                    row += 1
-                    for column, x in zip(out, values, strict=True):
-                        column.append(x)
-                kinds = (pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.binary()), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(out, kinds, strict=True)], names=[x.split()[0] for x in CODED.split(", ")])
+        for part in _parts(batches):
+            words, n_tokens = words_of(part.column(2))
+            ids, first, rows = lexicon_.places(words), np.cumsum(n_tokens) - n_tokens, len(n_tokens)
+            away = np.flatnonzero(ids < 0)
+            n_outside, rare, times = _times_by_row(words.take(pa.array(away)), np.searchsorted(first, away, side="right") - 1, rows)
+            coded = pa.Array.from_buffers(pa.binary(), rows, [None, _edges(n_tokens * kind.itemsize), pa.py_buffer(symbols[ids])])
+            columns = (
+                np.arange(row, row + rows), part.column(0), part.column(1), np.array([zlib.crc32(text.as_buffer()) % rounds for text in part.column(2)], np.int32), n_tokens.astype(np.int64), n_outside,
+                n_tokens - n_outside, np.add.reduceat(log_c[ids], first), np.add.reduceat(in_band[ids], first), coded, rare, times,
+            )
+            row += rows
+            yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x) for x in columns], names=[x.split()[0] for x in CODED.split(", ")])
 
     return docs.select("doc_id", "held_out", F.col("text").cast("binary").alias("text")).mapInArrow(run, CODED)
 

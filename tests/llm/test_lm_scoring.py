@@ -153,3 +153,15 @@ def test_words_that_are_no_symbols_share_the_mass_of_their_band():
     assert lex.symbols_of(lex.ids([b"0", b"4", b"8", b"29", b"other"])).tolist() == [0, 4, 5, 7, 8, 8]
     few = lm.Lexicon(words[:2], counts[:2], int(counts[:2].sum()), 2, own=4)
     assert few.bands == 1 and few.mass.tolist() == pytest.approx([40.1, 40.1, 0, 0, 0.1])
+
+
+def test_words_are_cut_and_coded_by_column():
+    rnd = random.Random(4)
+    texts = [b"", b" ", b"A b", b" a", b"a ", bytes(range(256)), *(bytes(rnd.choice([32, 9, 10, 11, 12, 13, 28, 31, 0, 65, 97, 133, 160, 195]) for _ in range(rnd.randrange(30))) for _ in range(500))]
+    want = [[*t.lower().split(), b""] for t in texts]
+    words, numbers = lm.words_of(pa.array([b"x y", *texts], pa.binary()).slice(1))
+    assert words.to_pylist() == [w for x in want for w in x] and numbers.tolist() == [len(x) for x in want]
+    n, rare, times = lm._times_by_row(pa.array([b"q", b"p", b"q", b"q"], pa.binary()), np.array([0, 0, 0, 2]), 4)
+    assert n.tolist() == [3, 0, 1, 0] and [dict(zip(*x, strict=True)) for x in zip(rare.to_pylist(), times.to_pylist(), strict=True)] == [{b"q": 2, b"p": 1}, {}, {b"q": 1}, {}]
+    batches = [pa.RecordBatch.from_arrays([pa.array([t], pa.binary())], names=["text"]) for t in texts]
+    assert [t for part in lm._parts(iter(batches), 1000) for t in part.column(0).to_pylist()] == texts and len(list(lm._parts(iter(batches)))) == 1
