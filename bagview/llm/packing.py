@@ -16,15 +16,18 @@ an empty table gives an empty table; other columns are not read. A text longer t
 
 from __future__ import annotations
 
+import json
+import re
 import sys
 import zlib
 from array import array
 from collections import defaultdict
 from collections.abc import Iterator
-from itertools import chain
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -33,7 +36,7 @@ from bagview.llm.common import durable, keep_tables, rows_of, texts
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 PLACES = T.StructType([T.StructField(n, T.LongType(), False) for n in ("p_length", "p_first", "p_count", "p_sequence", "p_offset")])
-_WORDS: dict[str, dict[str | bytes, bytes]] = {}
+_WORDS: dict[str, WordIds] = {}
 
 
 def _le32(ids: list[int]) -> bytes:
@@ -69,87 +72,182 @@ def plain_words(text: str) -> list[bytes] | None:
     return data.translate(_LOWER).replace(b".", b" .").replace(b",", b" ,").split()
 
 
+#: Normalizer and pre-tokenizer of the tokenizers whose texts are cut at marks and digits too; those of others are cut at blanks only.
+_KNOWN = (
+    {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    {"type": "Sequence", "pretokenizers": [
+        {"type": "Split", "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"}, "behavior": "Removed", "invert": True},
+        {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+    ]},
+)
+_BLANK, _LETTER, _MARK, _DIGIT, _OTHER, _APOSTROPHE = range(6)
+
+
+def _classes() -> tuple[np.ndarray, np.ndarray]:
+    """The class of each byte, and whether a pre-token ends between two classes (first times 8, plus second) whatever stands around them.
+
+    Bytes beyond ASCII are cut from nothing but blanks, as they may be letters, marks or accents of what
+    stands before them; so is an apostrophe from a letter after it. The letters of Latin-1 are found later."""
+    classes = np.full(256, _MARK, np.uint8)
+    for b in range(128):
+        c = chr(b)
+        if c in " \t\n\r\x0b\x0c":
+            classes[b] = _BLANK
+        elif c.isalnum():
+            classes[b] = _LETTER if c.isalpha() else _DIGIT
+    classes[128:] = _OTHER
+    classes[ord("'")] = _APOSTROPHE
+    ends = np.zeros(64, bool)
+    for a in range(6):
+        for b in range(6):
+            if _BLANK in (a, b):
+                ends[8 * a + b] = a != b
+            elif _OTHER not in (a, b):
+                ends[8 * a + b] = _DIGIT in (a, b) or (a == _LETTER) != (b == _LETTER) and (a, b) != (_APOSTROPHE, _LETTER)
+    return classes, ends
+
+
+_CLASSES, _ENDS = _classes()
+_SMALL = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
+#: Words of small letters of Latin-1 in UTF-8: normalizing changes nothing in them, and each is one pre-token.
+_BARE = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+").fullmatch
+
+
+def cut_words(texts: pa.Array, at_marks: bool = True) -> tuple[pa.Array, np.ndarray]:
+    """Words (binary, no blanks in them) of all texts in order, and where each text's begin and end among them.
+
+    Pre-tokens never reach over the end of a word. Latin-1 texts come in lower case. A text that may
+    hold a special token, and any if not ``at_marks``, is left as it is and cut at blanks only."""
+    texts = pa.concat_arrays([texts.cast(pa.binary())])
+    edges = np.frombuffer(texts.buffers()[1], np.int32)[texts.offset : texts.offset + len(texts) + 1]
+    whole = bytes(memoryview(texts.buffers()[2] or b"")[edges[0] : edges[-1]])
+    edges = edges - edges[0]
+    if not whole:
+        return pa.array([], pa.binary()), np.zeros(len(edges), np.int64)
+    raw = np.frombuffer(whole, np.uint8)
+    data = np.frombuffer(bytearray(whole.translate(_SMALL)), np.uint8)
+    classes = _CLASSES[raw]
+    lead = np.flatnonzero(raw == 0xC3)
+    lead = lead[(raw[lead + 1] != 0x97) & (raw[lead + 1] != 0xB7)]  # the signs of times and division
+    classes[lead] = classes[lead + 1] = _LETTER
+    capital = lead[raw[lead + 1] < 0x9F] + 1
+    data[capital] = raw[capital] + 32
+
+    def texts_at(places: np.ndarray) -> list[tuple[int, int]]:
+        return [(edges[k], edges[k + 1]) for k in np.unique(np.searchsorted(edges, places, "right") - 1).tolist()]
+
+    bare = texts_at(np.array([m.start() for m in re.finditer(rb"<\|", whole)], np.int64)) if at_marks else [(0, len(raw))]
+    for a, b in bare + texts_at(np.flatnonzero(raw >= 0xC4)):
+        data[a:b] = raw[a:b]
+    for a, b in bare:
+        classes[a:b][classes[a:b] != _BLANK] = _OTHER
+    starts = np.empty(len(raw), bool)
+    np.take(_ENDS, classes[:-1] << 3 | classes[1:], out=starts[1:])
+    starts[edges[:-1][edges[:-1] < len(raw)]] = True
+    kept = classes != _BLANK
+    starts &= kept
+    among = np.searchsorted(np.flatnonzero(starts), edges)
+    data = data[kept]
+    offsets = np.append(np.flatnonzero(starts[kept]), len(data)).astype(np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(offsets) - 1, [None, pa.py_buffer(offsets), pa.py_buffer(data)]), among
+
+
 class WordIds:
     """Ids of texts by a tokenizer that drops white space: equal words are encoded once.
 
-    Words between blanks and line feeds never share a pre-token with this kind of tokenizer, so
-    the ids of a text are its words' ids in order. The table of words is bounded and kept
-    between tasks of one worker.
+    Texts are cut into words by column, and the different words of a batch are looked up once. Words
+    never share a pre-token, so the ids of a text are its words' ids in order. The table of
+    words is bounded.
     """
 
     def __init__(self, path: str, most_words: int = 1_000_000) -> None:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
+        steps = self.tokenizer.normalizer, self.tokenizer.pre_tokenizer
+        self.at_marks = tuple(json.loads(x.__getstate__()) if x else None for x in steps) == _KNOWN
+        #: The same merges for bare words between blanks, without the steps that change nothing in these.
+        self.bare = Tokenizer(self.tokenizer.model)
+        self.bare.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         vocabulary = self.tokenizer.get_vocab()
         self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends_word[[i for s, i in vocabulary.items() if s.endswith("</w>")]] = True
         self.most = most_words
-        keep_tables("packing", _WORDS.clear)
-        self.known: dict[str | bytes, bytes] = _WORDS.setdefault(path, {"": b""})
+        self.known: dict[bytes, bytes] = {}
 
-    def encode(self, batch: list[str]) -> list[bytes]:
+    def encode(self, batch: list[str] | pa.Array) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
+        words, among = cut_words(pa.array(batch, pa.string()) if isinstance(batch, list) else batch, self.at_marks)
+        if not len(words):
+            return [b""] * len(batch)
+        coded = words.dictionary_encode()
+        different = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(coded.dictionary)], pa.int32()), coded.dictionary), b" ")[0].as_py().split(b" ")
         if len(self.known) > self.most:
             self.known.clear()
-            self.known[""] = b""
-        known = self.known
-        out, unsure = [], []
-        for text in batch:
-            words = plain_words(text)
-            if words is None:
-                words = text.replace("\n", " ").split(" ")
-            got = list(map(known.get, words))
-            try:
-                out.append(b"".join(got))
-            except TypeError:  # a word not met so far
-                unsure.append((len(out), words, got))
-                out.append(b"")
-        if unsure:
-            self._learn({w for _, words, got in unsure for w, ids in zip(words, got, strict=True) if ids is None})
-            for i, words, got in unsure:
-                out[i] = b"".join([known[w] if ids is None else ids for w, ids in zip(words, got, strict=True)])
-        return out
-
-    def _encode_joined(self, as_text: dict[str | bytes, str]) -> None:
-        """Words of letters only are one pre-token each: many are encoded as one text and parted
-        where a token ends a word. A part with another number of word ends is left for single calls."""
-        words = list(as_text)
+        ids = list(map(self.known.get, different))
+        new = [w for w, x in zip(different, ids, strict=True) if x is None]
+        if new:
+            self._learn(new)
+            ids = list(map(self.known.get, different))
+        taken = pa.array(ids, pa.large_binary()).take(coded.indices)
+        edges = np.frombuffer(taken.buffers()[1], np.int64)[among].tolist()
+        data = memoryview(taken.buffers()[2] or b"")
+        return [bytes(data[a:b]) for a, b in pairwise(edges)]
+
+    def _encode_joined(self, words: list[bytes]) -> list[bytes]:
+        """Many bare words are encoded as one text and parted where a token ends a word.
+        Where the number of word ends is another, all words of that text are given back."""
+        left = []
         for i in range(0, len(words), 512):
             part = words[i : i + 512]
-            ids = np.array(self.tokenizer.encode_batch_fast([" ".join([as_text[w] for w in part])], add_special_tokens=False)[0].ids, "<u4")
+            ids = np.array(self.bare.encode_batch_fast([b" ".join(part).decode()], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(self.ends_word[ids]) + 1
             if len(ends) == len(part) and ends[-1] == len(ids):
                 data, at = ids.tobytes(), 0
                 for word, end in zip(part, (4 * ends).tolist(), strict=True):
                     self.known[word] = data[at:end]
                     at = end
-
-    def _learn(self, new: set[str | bytes]) -> None:
-        as_text = {w: w.decode("latin-1") if isinstance(w, bytes) else w for w in new}
-        self._encode_joined({w: s for w, s in as_text.items() if s.isalpha() and s.lower().isalpha()})
-        words = [w for w in new if w not in self.known]
-        for i in range(0, len(words), 8192):
-            part = words[i : i + 8192]
-            for word, e in zip(part, self.tokenizer.encode_batch_fast([as_text[w] for w in part], add_special_tokens=False), strict=True):
+            else:
+                left += part
+        return left
+
+    def _learn(self, new: list[bytes]) -> None:
+        if self.at_marks:
+            bare: list[bytes] = []
+            others: list[bytes] = []
+            for w in new:
+                (bare if _BARE(w) else others).append(w)
+            new = others + self._encode_joined(bare)
+        for i in range(0, len(new), 8192):
+            part = new[i : i + 8192]
+            for word, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False), strict=True):
                 self.known[word] = _le32(e.ids)
 
 
+def worker_words(path: str, most_words: int) -> WordIds:
+    """The one that this worker keeps between tasks."""
+    keep_tables("packing", _WORDS.clear)
+    if path not in _WORDS:
+        _WORDS[path] = WordIds(path, most_words)
+    _WORDS[path].most = most_words
+    return _WORDS[path]
+
+
 def piece_table(docs: DataFrame, tokenizer_path: str, end_id: int, capacity: int, id_col: str = "doc_id", text_col: str = "text", most_words: int = 1_000_000) -> DataFrame:
     """One row per piece of at most ``capacity`` ids; ids themselves stay in the worker, whose table of words has ``most_words`` entries."""
     tail = end_id.to_bytes(4, "little")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = WordIds(tokenizer_path, most_words)
+        words = worker_words(tokenizer_path, most_words)
         for whole in batches:
             for batch in rows_of(whole):
                 out: list[list] = [[], [], [], [], []]
-                for doc_id, ids in zip(batch.column(0).to_pylist(), words.encode(batch.column(1).to_pylist()), strict=True):
+                for doc_id, ids in zip(batch.column(0).to_pylist(), words.encode(batch.column(1)), strict=True):
                     ids += tail
                     for at in range(0, len(ids), 4 * capacity):
                         part = ids[at : at + 4 * capacity]

@@ -5,6 +5,7 @@ from array import array
 from collections import defaultdict
 
 from bagview import _tokenizer_assets as P
+import pyarrow as pa
 import pytest
 
 from bagview.llm import bpe_automaton, packing, token_counts
@@ -166,3 +167,36 @@ def test_words_are_read_byte_by_byte_from_a_table_of_any_size():
         at = automaton.states[p]
         ends = [automaton.token[n] for q, n in ((at[i], automaton.child.get(at[i + 1] << 8 | byte)) for i in range(0, len(at), 2)) if n is not None and automaton.token[n] >= 0 and (q < 0 or automaton.follows(q, automaton.token[n]))]
         assert len(ends) == 1  # deterministic: exactly one arc ends after each byte
+
+
+def test_words_and_marks_of_packed_texts_are_learnt_apart():
+    words = packing.WordIds(P.path("word_bpe_49k.json"))
+    t = library("word_bpe_49k.json")
+    batch = [f"{a}{b}{m}" for m in ("%%%", "!!", "...", " $$$", "'", "7") for a in "abcdefgh" for b in ("er", "ÉS", "ing")]
+    for _ in range(2):
+        assert [array("I", x).tolist() for x in words.encode(batch)] == [t.encode(x, add_special_tokens=False).ids for x in batch]
+    assert len(words.known) <= 24 + 6 + 1  # not one entry for each word with each mark after it
+
+
+def test_words_cut_by_column_keep_the_ids_of_the_library():
+    rnd = random.Random(5)
+    signs = [*"abstremvld  \n\t\r\x0b\x0c.,''\"!-$%(0123ATSÉéß×÷ªº²\x85\xa0\x1c\x00<|>", "́", "̸", "̊", "İ", "ſ", "Σ", "’", "…", "日", "한", "ᄀ", "ﬁ", "😀", "　", "Ж", "٣", "'s", "'RE", "'t", "<|endoftext|>", "<|ENDOFTEXT|>", " "]
+    batch = ["".join(rnd.choice(signs[: rnd.choice([30, 60, len(signs)])]) for _ in range(rnd.choice([0, 1, 3, 30]))) for _ in range(4000)] + [x or "" for x in HARD]
+    want = library("word_bpe_49k.json").encode_batch(batch, add_special_tokens=False)
+    words = packing.WordIds(P.path("word_bpe_49k.json"), most_words=50)
+    column = pa.array(["x y", *batch]).slice(1)
+    for got in (words.encode(batch), words.encode(column), [x for i in range(0, len(batch), 7) for x in words.encode(column.slice(i, 7))]):
+        assert [array("I", x).tolist() for x in got] == [e.ids for e in want]
+    assert words.encode([]) == [] and words.encode(["", " \n"]) == [b"", b""]
+    held, edges = packing.cut_words(pa.array(["Don't x.,5É", "", " A<|b|> c"]))
+    assert held.to_pylist() == [b"don", b"'t", b"x", b".,", b"5", "é".encode(), b"A<|b|>", b"c"] and edges.tolist() == [0, 6, 6, 8]
+
+
+def test_a_tokenizer_with_other_steps_is_cut_at_blanks_only(tmp_path):
+    from tokenizers import pre_tokenizers
+
+    t = library("word_bpe_49k.json")
+    t.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+    t.save(f"{tmp_path}/other.json")
+    batch = ["the end, of it.", "A.B c,d 12", "it's\tso"]
+    assert [array("I", x).tolist() for x in packing.WordIds(f"{tmp_path}/other.json").encode(batch)] == [t.encode(x, add_special_tokens=False).ids for x in batch]
